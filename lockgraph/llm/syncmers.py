@@ -109,19 +109,21 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
     )
     order, count = ranked(own.select("id", "th", "n"), "id", "th")
     order = durable(order, "order")
-    before = order.select("id", "th", "pos")
-    # pos of the document before, and how much of this one its edit takes
-    takes = order.select(((F.col("pos") + 1) % max(count, 1)).alias("pos"), F.col("pos").alias("taker"), F.floor(F.col("n") / 4).alias("m"))
-    wanted = durable(before.join(takes, "pos").select("id", "th", "pos", "taker", "m"), "wanted")
+    # The document before takes the start of this one: who it is, and how much it takes.
+    takes = order.select(
+        ((F.col("pos") + 1) % max(count, 1)).alias("pos"), F.col("id").alias("to_id"), F.col("th").alias("to_th"),
+        F.floor(F.col("n") / 4).alias("m"),
+    )
+    wanted = durable(order.select("id", "th", "pos").join(takes, "pos").select("id", "th", "pos", "to_id", "to_th", "m"), "wanted")
+    # Texts are dealt out by (id, th) once: lent parts come to where their taker's text lies already.
     moved = texts.join(wanted, ["id", "th"]).dropDuplicates(["id", "th"])
-    lent = moved.select(F.col("taker").alias("pos"), F.substring("text", 1, F.col("m").cast("int")).alias("lent"))
-    places = moved.select("id", "th", "pos", "text")
+    lent = moved.select(F.col("to_id").alias("id"), F.col("to_th").alias("th"), F.substring("text", 1, F.col("m").cast("int")).alias("lent"))
     left = F.length("text") - F.floor(F.length("text") / 4)
-    edited = places.join(lent, "pos").select(
+    edited = moved.select("id", "th", "pos", "text").join(lent, ["id", "th"]).select(
         "pos", F.concat(F.substring("text", 1, left.cast("int")), "lent").alias("edited")
     )
     edited = edited.select("pos", F.sha2("edited", 256).alias("edited_sha256"), sketch(F.col("edited")).alias("edited_sketch"))
-    mine = own.join(before, ["id", "th"]).select("pos", "doc_id", F.col("n").alias("n_chars"), "sketch")
+    mine = own.join(order.select("id", "th", "pos"), ["id", "th"]).select("pos", "doc_id", F.col("n").alias("n_chars"), "sketch")
     mine = durable(mine, "own")
     following = mine.select(((F.col("pos") - 1 + count) % max(count, 1)).alias("pos"), F.col("sketch").alias("next_sketch"))
     out = mine.join(edited, "pos").join(following, "pos")
