@@ -150,8 +150,8 @@ def write_corpus(docs: DataFrame, folder: str, vocabulary: str | None = None, se
                     index = stack.enter_context(store.open_output_stream(f"{path}.docs", compression=None))
                     index = stack.enter_context(pa.ipc.new_file(index, index_schema))
                 starts, counts = [], []
-                for text in batch.column(1):
-                    ids = np.frombuffer(encoding.encode(text.as_py()) + end, dtype="<u4")
+                for text in batch.column(1).to_pylist():
+                    ids = np.frombuffer(encoding.encode(text) + end, dtype="<u4")
                     starts.append(writer.n_tokens)
                     counts.append(len(ids))
                     writer.add(ids)
@@ -177,6 +177,7 @@ def read_corpus(spark: SparkSession, shards: DataFrame) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
+        encoder.cache_clear()  # a reused worker may hold the writer's
         names = ["doc_id", "start", "n_tokens", "ids_crc32"]
         for batch in batches:
             for path, offset in zip(*(batch.column(c).to_pylist() for c in ("path", "before")), strict=True):

@@ -11,7 +11,9 @@ import os
 from functools import cache
 
 #: Cuts longer than this, and cuts beyond this many, are encoded each time.
-CACHED_CHARS, CACHED_CUTS = 48, 600_000
+CACHED_CHARS, CACHED_CUTS = 48, 300_000
+#: Slots of the filter that keeps out cuts seen only once so far.
+SEEN_SLOTS = 1 << 22
 
 
 def default_vocabulary() -> str:
@@ -36,6 +38,7 @@ class _Cuts(dict):
 
     def __init__(self, encode, word, lead: str, after: "_Cuts | None" = None):
         self.encode, self.word, self.lead, self.after = encode, word, lead, self if after is None else after
+        self.seen = bytearray(SEEN_SLOTS) if after is None else after.seen
 
     def __missing__(self, cut: str) -> bytes:
         if self.lead and (not cut or cut[0].isspace()):
@@ -52,7 +55,10 @@ class _Cuts(dict):
         else:
             ids = self.encode(self.lead + cut)
         if len(cut) <= CACHED_CHARS and len(self) < CACHED_CUTS:
-            self[cut] = ids
+            slot = hash(cut) & (SEEN_SLOTS - 1)
+            if self.seen[slot]:
+                self[cut] = ids
+            self.seen[slot] = 1
         return ids
 
 
