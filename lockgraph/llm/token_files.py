@@ -177,7 +177,6 @@ def read_corpus(spark: SparkSession, shards: DataFrame) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
-        encoder.cache_clear()  # a reused worker may hold the writer's
         names = ["doc_id", "start", "n_tokens", "ids_crc32"]
         for batch in batches:
             for path, offset in zip(*(batch.column(c).to_pylist() for c in ("path", "before")), strict=True):
