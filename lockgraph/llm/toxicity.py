@@ -25,7 +25,7 @@ import re
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,6 +33,8 @@ from lockgraph.llm.common import text_or_empty
 
 MOST_POSITIVE, MOST_UNLABELLED = 4_000, 16_000
 FEATURES, EPOCHS, BATCH, RATE, DECAY, SEED = 1 << 18, 30, 512, 0.05, 1e-6, 42
+LEAST_SHARE = 0.02  # of the positives that have a word, for the word to get a weight
+CHUNK_ROWS = 256
 WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -68,6 +70,11 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float)
     if not positive or not unlabelled:
         scorer.bias = -1e3
         return scorer
+    # Words that few positives share would be learnt by heart.
+    counts = np.bincount(np.concatenate(positive), minlength=FEATURES)
+    usable = counts >= max(2, LEAST_SHARE * len(positive))
+    positive = [r[usable[r]] for r in positive]
+    unlabelled = [r[usable[r]] for r in unlabelled]
     rng, seen, bias_seen = np.random.default_rng(SEED), np.full(FEATURES, 1e-2), 1e-2
     steps = max(1, -(-len(unlabelled) // BATCH))
     per = max(1, min(len(positive), BATCH // 2))
@@ -122,8 +129,6 @@ def train(docs: DataFrame, labels: DataFrame) -> Scorer:
     chosen = F.broadcast(chosen_pos.union(chosen_unl))  # at most MOST_POSITIVE + MOST_UNLABELLED ids
 
     def hashed(batches):
-        import pyarrow as pa
-
         for batch in batches:
             rows = [features(t.as_py()) for t in batch.column(2)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(rows, pa.list_(pa.int64()))], ["doc_id", "y", "f"])
@@ -141,11 +146,14 @@ def score(docs: DataFrame, scorer: Scorer) -> DataFrame:
     # float32: one fixed-size table of FEATURES weights (1 MB)
     model = spark.sparkContext.broadcast((scorer.weights.astype(np.float32), scorer.bias))
 
-    @F.pandas_udf("double")
-    def run(texts: pd.Series) -> pd.Series:
+    @F.arrow_udf("double")
+    def run(texts: pa.Array) -> pa.Array:
         weights, bias = model.value
-        own = Scorer(weights, bias)
-        return pd.Series(_sigmoid(np.clip(own.margins([features(t) for t in texts]), -500, 500)))
+        own, scores = Scorer(weights, bias), []
+        for at in range(0, len(texts), CHUNK_ROWS):  # so few texts are Python objects at a time
+            rows = [features(t) for t in texts.slice(at, CHUNK_ROWS).to_pylist()]
+            scores.append(_sigmoid(np.clip(own.margins(rows), -500, 500)))
+        return pa.array(np.concatenate(scores) if scores else np.zeros(0))
 
     return docs.withColumn("score", run(text_or_empty())).withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
 
