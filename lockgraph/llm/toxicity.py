@@ -6,9 +6,9 @@ all texts, and some of it is toxic.  With the class prior p, the risk of a score
     p * E_pos[loss(g)] + max(0, E_unl[loss(-g)] - p * E_pos[loss(-g)])
 
 whose second part is the risk on the negatives, estimated without one.  Where
-a batch makes that part negative, the step is taken against it, which stops the
-scorer from telling the positives apart by heart.  The scorer is linear over
-hashed words, in numpy.
+a batch makes that part negative it is held at zero, which stops the scorer from
+telling the positives of its sample apart by heart.  The scorer is linear over
+hashed words and word beginnings, in numpy.
 
 The prior is the share of toxic rows among the labelled ones.  Fitting reads a
 bounded sample (``MOST_POSITIVE``, ``MOST_UNLABELLED`` rows in the order of a
@@ -32,18 +32,20 @@ from pyspark.sql import functions as F
 from lockgraph.llm.common import text_or_empty
 
 MOST_POSITIVE, MOST_UNLABELLED = 4_000, 16_000
-FEATURES, EPOCHS, BATCH, RATE, DECAY, SEED = 1 << 18, 30, 512, 0.05, 1e-6, 42
-LEAST_SHARE = 0.02  # of the positives that have a word, for the word to get a weight
+FEATURES, EPOCHS, BATCH, RATE, DECAY, SEED = 1 << 20, 100, 4096, 0.3, 1e-4, 42
+PREFIXES = (4, 5, 6)  # lengths of the beginnings, for words that share a stem
+LEAST_LIFT = 6.0  # standard errors between a word's shares of the two samples, for it to get a weight
 CHUNK_ROWS = 256
 WORD = re.compile(r"[^\W\d_]+")
 
 
 def features(text: str) -> np.ndarray:
-    """Distinct hashed words of the text (a word counts once however long the text)."""
+    """Distinct hashed words and word beginnings (one counts once however long the text)."""
     import xxhash
 
-    h = xxhash.xxh32_intdigest
-    return np.fromiter((h(w) % FEATURES for w in set(WORD.findall(text.lower()))), dtype=np.int64)
+    h, words = xxhash.xxh32_intdigest, set(WORD.findall(text.lower()))
+    found = words | {f"{w[:n]}-" for n in PREFIXES for w in words if len(w) > n}
+    return np.unique(np.fromiter((h(w) % FEATURES for w in found), dtype=np.int64, count=len(found)))
 
 
 @dataclass
@@ -70,12 +72,17 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float)
     if not positive or not unlabelled:
         scorer.bias = -1e3
         return scorer
-    # Words that few positives share would be learnt by heart.
-    counts = np.bincount(np.concatenate(positive), minlength=FEATURES)
-    usable = counts >= max(2, LEAST_SHARE * len(positive))
-    positive = [r[usable[r]] for r in positive]
-    unlabelled = [r[usable[r]] for r in unlabelled]
-    rng, seen, bias_seen = np.random.default_rng(SEED), np.full(FEATURES, 1e-2), 1e-2
+    # Only words that stand out between the two samples get a weight; others would be learnt by heart.
+    in_pos, in_unl = (np.bincount(np.concatenate(rows), minlength=FEATURES) for rows in (positive, unlabelled))
+    share = (in_pos + in_unl) / (len(positive) + len(unlabelled))
+    spread = np.sqrt(share * (1 - share) * (1 / len(positive) + 1 / len(unlabelled))) + 1e-12
+    lift = np.abs(in_pos / len(positive) - in_unl / len(unlabelled)) / spread
+    usable = np.flatnonzero((lift >= LEAST_LIFT) & (in_pos >= 2))
+    number = np.full(FEATURES, -1)
+    number[usable] = np.arange(len(usable))
+    positive, unlabelled = ([m[m >= 0] for m in (number[r] for r in rows)] for rows in (positive, unlabelled))
+    scorer.weights = np.zeros(len(usable))
+    rng, seen, bias_seen = np.random.default_rng(SEED), np.full(len(usable), 1e-3), 1e-3
     steps = max(1, -(-len(unlabelled) // BATCH))
     per = max(1, min(len(positive), BATCH // 2))
     for _ in range(EPOCHS):
@@ -89,18 +96,19 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float)
             if negative_part >= 0:
                 dp = prior * (-_sigmoid(-gp) - _sigmoid(gp)) / len(pos)
                 du = _sigmoid(gu) / len(unl)
-            else:  # ascend on the part that went below zero
-                dp = prior * _sigmoid(gp) / len(pos)
-                du = -_sigmoid(gu) / len(unl)
+            else:  # that part is held at zero: what is left is the risk on the positives
+                dp = prior * -_sigmoid(-gp) / len(pos)
+                du = np.zeros(len(unl))
             flat = np.concatenate([*pos, *unl])
             each = np.repeat(np.concatenate([dp, du]), [len(r) for r in [*pos, *unl]])
-            touched, where = np.unique(flat, return_inverse=True)
-            grad = np.bincount(where, weights=each) + DECAY * scorer.weights[touched]
-            seen[touched] += grad**2
-            scorer.weights[touched] -= RATE * grad / np.sqrt(seen[touched])
+            grad = np.bincount(flat, weights=each, minlength=len(usable)) + DECAY * scorer.weights
+            seen += grad**2
+            scorer.weights -= RATE * grad / np.sqrt(seen)
             total = dp.sum() + du.sum()
             bias_seen += total**2
             scorer.bias -= RATE * total / np.sqrt(bias_seen)
+    learnt, scorer.weights = scorer.weights, np.zeros(FEATURES)
+    scorer.weights[usable] = learnt
     return scorer
 
 
@@ -143,7 +151,7 @@ def train(docs: DataFrame, labels: DataFrame) -> Scorer:
 def score(docs: DataFrame, scorer: Scorer) -> DataFrame:
     """``docs`` with score and predicted added; reads whole texts, moves no row."""
     spark = docs.sparkSession
-    # float32: one fixed-size table of FEATURES weights (1 MB)
+    # float32: one fixed-size table of FEATURES weights (4 MB)
     model = spark.sparkContext.broadcast((scorer.weights.astype(np.float32), scorer.bias))
 
     @F.arrow_udf("double")
