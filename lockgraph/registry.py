@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from lockgraph import queries_graph
+from lockgraph.operators import relational
 
-QUERIES = dict(queries_graph.QUERIES)
-ORACLE_SQL = dict(queries_graph.ORACLE_SQL)
+QUERIES = queries_graph.QUERIES | relational.QUERIES
+ORACLE_SQL = queries_graph.ORACLE_SQL | relational.ORACLE_SQL
