@@ -105,7 +105,7 @@ def bfs_branches(edges: DataFrame, root: int | None = None, most_levels: int = 1
     return seen
 
 
-def branch_decompose(edges: DataFrame, block_budget: int, most_depth: int = 12) -> DataFrame:
+def branch_decompose(edges: DataFrame, block_budget: int, most_depth: int = 6) -> DataFrame:
     """Cut parts over ``block_budget`` edges at their vertex of highest degree, all parts at once.
 
     From the cut vertex of each part a search runs level by level; an edge goes
