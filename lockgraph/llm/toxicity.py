@@ -138,13 +138,13 @@ def train(docs: DataFrame, labels: DataFrame) -> Scorer:
 
     def hashed(batches):
         for batch in batches:
-            rows = [features(t.as_py()) for t in batch.column(2)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(rows, pa.list_(pa.int64()))], ["doc_id", "y", "f"])
+            rows = [features(t.as_py()).astype("<i4").tobytes() for t in batch.column(2)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(rows, pa.binary())], ["doc_id", "y", "f"])
 
-    sample = texts.join(chosen, "doc_id").select("doc_id", "y", "text").mapInArrow(hashed, "doc_id long, y int, f array<long>")
-    # Distinct words of a bounded number of texts, fetched partition by partition.
-    rows = sorted(((r["doc_id"], r["y"], sorted(r["f"])) for r in sample.toLocalIterator()), key=lambda r: (r[0], r[1], r[2]))
-    pos, unl = ([np.array(f, dtype=np.int64) for _, y, f in rows if y == want] for want in (1, 0))
+    sample = texts.join(chosen, "doc_id").select("doc_id", "y", "text").mapInArrow(hashed, "doc_id long, y int, f binary")
+    # Four bytes for each distinct word of a bounded number of texts, fetched partition by partition.
+    rows = sorted((r["doc_id"], r["y"], bytes(r["f"])) for r in sample.toLocalIterator())
+    pos, unl = ([np.frombuffer(f, dtype="<i4") for _, y, f in rows if y == want] for want in (1, 0))
     return fit(pos, unl, prior)
 
 
