@@ -95,6 +95,7 @@ def pieces(docs: DataFrame, size: int, end_id: int, vocabulary: str, with_ids: b
         shard, seen = TaskContext.get().partitionId(), Counter()
         for batch in batches:
             out: list[tuple] = []
+            pa.default_memory_pool().release_unused()  # what earlier batches took
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 ids = encode(text.as_py()) + end
                 for k, (start, n) in enumerate(cut_points(len(ids) // 4, size)):
