@@ -98,5 +98,5 @@ def keep_first(docs: DataFrame) -> DataFrame:
     # dropDuplicates finds its rows where the join left them.
     row_id = F.coalesce(F.col("doc_id"), F.lit(-(1 << 63)))
     keys = exact_duplicates(docs).filter("kept").select(row_id.alias("__id"), F.unhex("text_sha256").alias("__digest"))
-    marked = docs.withColumns({"__id": row_id, "__digest": F.unhex(text_digest())})
-    return marked.join(keys, ["__id", "__digest"], "left_semi").dropDuplicates(["__id", "__digest"]).select(*columns)
+    marked = docs.select(F.struct(*columns).alias("row"), row_id.alias("__id"), F.unhex(text_digest()).alias("__digest"))
+    return marked.join(keys, ["__id", "__digest"], "left_semi").dropDuplicates(["__id", "__digest"]).select("row.*")

@@ -194,11 +194,11 @@ def repeat_by_copies(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, shar
     # Rows that cannot be told apart pool their copies: their lists are as long as the rows that repeat.
     mixed = mix(docs, weights, share, seed).filter("copies > 0")
     pooled = mixed.groupBy(*key, F.col("size").alias("__size")).agg(F.sum("copies").alias("__copies"))
-    keyed = docs.select("*", *key, word_count().alias("__size"))
+    keyed = docs.select(F.struct(*columns).alias("row"), *key, word_count().alias("__size"))
     joined = keyed.join(pooled, ["__id", "__source", "__size"])
     same = Window.partitionBy("__id", "__source", "__size").orderBy(F.lit(0))
     total = F.count(F.lit(1)).over(Window.partitionBy("__id", "__source", "__size"))
     nth = F.row_number().over(same) - 1
     own = F.floor(F.col("__copies") / F.col("__rows")) + (F.col("__nth") < F.col("__copies") % F.col("__rows")).cast("long")
     numbered = joined.withColumns({"__rows": total, "__nth": nth}).withColumn("__own", own).filter("__own > 0")
-    return numbered.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__own").cast("int")))).select(*columns)
+    return numbered.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__own").cast("int")))).select("row.*")

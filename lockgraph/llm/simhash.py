@@ -225,5 +225,5 @@ def keep_one(docs: DataFrame, radius: int = RADIUS) -> DataFrame:
         .agg(F.min("text_hash").alias("__text"))
         .select("__id", "__text")
     )
-    marked = docs.withColumns({"__id": row_id, "__text": text_hash()})
-    return marked.join(keys, ["__id", "__text"], "left_semi").dropDuplicates(["__id", "__text"]).select(*columns)
+    marked = docs.select(F.struct(*columns).alias("row"), row_id.alias("__id"), text_hash().alias("__text"))
+    return marked.join(keys, ["__id", "__text"], "left_semi").dropDuplicates(["__id", "__text"]).select("row.*")
