@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from lockgraph.functions.durable import durable
 from lockgraph.plans import baselines, coloring, components, fixpoint, forest, partition, paths, patterns, rank, walk
 from lockgraph.sources.graphs import GRAPH_SQL, GRAPHS, KINDS, edge_sample, symmetric, vertices
 
@@ -60,8 +61,9 @@ def wcc_blocks(edges: DataFrame, cut: str, **flags) -> DataFrame:
     return fixpoint.run_blocks(fixpoint.Components(), _blocks(cut, edges), **flags)
 
 
-for _c in ("edge", "grid", "one_d", "degree", "branch"):
+for _c in ("edge", "grid", "one_d", "degree"):
     register(f"q_wcc_blocks_{_c}", lambda s, d, c=_c: wcc_blocks(GRAPHS["order_part_r30"](s, d), c), wcc_sql(GRAPH_SQL["order_part_r30"]))
+register("q_wcc_blocks_branch", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "branch"), wcc_sql(GRAPH_SQL["page_link"]))
 register("q_wcc_blocks_persist", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", persist_updates=True), wcc_sql(GRAPH_SQL["page_link"]))
 register("q_wcc_blocks_concurrent", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", concurrent=2), wcc_sql(GRAPH_SQL["page_link"]))
 register("q_wcc_blocks_grouped", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", groups={b: b // 2 for b in range(8)}), wcc_sql(GRAPH_SQL["page_link"]))
@@ -440,7 +442,7 @@ register(
 
 def _cover(s: SparkSession, d: str) -> DataFrame:
     """Edges lost, doubled, and blocks over the budget, of the whole partitioner: all 0."""
-    edges = GRAPHS["order_part_r30"](s, d)
+    edges = durable(GRAPHS["page_link"](s, d), "edges")
     n = edges.count()
     blocks = partition.speculative_partition(edges, max(1, n // 8), max(2, n // 8))
     back = edges.join(blocks.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n")), ["src", "dst"], "left")
