@@ -11,7 +11,7 @@ import os
 from functools import cache
 
 #: Cuts longer than this, and cuts beyond this many, are encoded each time.
-CACHED_CHARS, CACHED_CUTS = 48, 250_000
+CACHED_CHARS, CACHED_CUTS = 48, 400_000
 #: Slots of the filter that keeps out cuts seen only once so far.
 SEEN_SLOTS = 1 << 22
 
