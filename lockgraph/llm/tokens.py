@@ -43,10 +43,8 @@ class _Cuts(dict):
     def __missing__(self, cut: str) -> bytes:
         if self.lead and (not cut or cut[0].isspace()):
             raise _SpaceThenWhite
-        head, line, tail = cut.partition("\n")
-        if line and head and tail and not (head[-1].isspace() or tail[0].isspace()):
-            # One line end between two non-spaces is a piece of its own.
-            ids = self[head] + self.after["\n"] + self.after[tail]
+        if "\n" in cut:
+            ids = self._lines(cut)
         elif cut.isalpha() and max(cut) < "\u0250":
             ids = self.word(self.lead + cut)
         elif len(cut) > 1 and cut[-1] in ".," and cut[-2] < "\u0250" and cut[:-1].isalpha():
@@ -61,6 +59,20 @@ class _Cuts(dict):
             self.seen[slot] = 1
         return ids
 
+    def _lines(self, cut: str) -> bytes:
+        """One line end between two non-spaces is a piece of its own; a loop, since there may be any number."""
+        own, at, found = self, 0, []
+        end = cut.find("\n")
+        while at < end < len(cut) - 1 and not (cut[end - 1].isspace() or cut[end + 1].isspace()):
+            found += own[cut[at:end]], self.after["\n"]
+            own, at = self.after, end + 1
+            end = cut.find("\n", at)
+        if end < 0:
+            found.append(own[cut[at:]])
+        else:  # the line end found last stands next to white space
+            found.append(self.encode((self.lead if not at else "") + cut[at:]))
+        return b"".join(found)
+
 
 class PieceEncoder:
     """Ids of a text as little-endian unsigned 32-bit bytes."""

@@ -151,6 +151,13 @@ def test_encoder_matches_the_library():
     same()
 
 
+def test_encoder_takes_any_number_of_lines_without_spaces():
+    e = encoder(default_vocabulary())
+    text = "\n".join(f"word{i % 977}" for i in range(100_000))
+    for t in (text, f"lead {text}", f"{text}\n\n{text[:5000]}", f"{text[:5000]}\n"):
+        assert e.encode(t) == e.whole(t)
+
+
 def test_mixing(docs, empty):
     got = mixing.mix(docs).collect()
     sizes = {}
