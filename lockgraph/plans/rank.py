@@ -76,17 +76,20 @@ def pagerank_double(
     return rank
 
 
-def pagerank_push(edges: DataFrame, damping: float = 0.85, least: float = 1e-9, most_rounds: int = 200) -> DataFrame:
-    """(id, rank): only vertices with a residual over ``least`` pass it on."""
+def pagerank_push(edges: DataFrame, damping: float = 0.85, least: float = 1e-6, most_rounds: int = 10_000) -> DataFrame:
+    """(id, rank): only vertices with a residual over ``least`` / number of vertices pass it on.
+
+    Runs until there is none; raises if ``most_rounds`` do not get there."""
     links = durable(edges.select("src", "dst").distinct(), "links")
-    ids = vertices(links)
+    ids = durable(vertices(links), "ids")
+    least = least / max(ids.count(), 1)
     out = durable(links.join(links.groupBy("src").agg(F.count(F.lit(1)).alias("deg")), "src"), "out_links")
     start = ids.crossJoin(F.broadcast(ids.agg((1.0 / F.count(F.lit(1))).alias("one"))))
     state = durable(start.select("id", F.lit(0.0).alias("rank"), ((1 - damping) * F.col("one")).alias("left")), "push")
     for _ in range(most_rounds):
         active = state.filter(F.col("left") > least)
         if not active.limit(1).count():
-            break
+            return state.select("id", (F.col("rank") + F.col("left")).alias("rank"))
         given = active.select(F.col("id").alias("src"), "left").join(out, "src").groupBy(F.col("dst").alias("id")).agg((damping * F.sum(F.col("left") / F.col("deg"))).alias("more"))
         moved = F.col("left") > least
         state = durable(
@@ -96,4 +99,4 @@ def pagerank_push(edges: DataFrame, damping: float = 0.85, least: float = 1e-9,
             ),
             "push",
         )
-    return state.select("id", (F.col("rank") + F.col("left")).alias("rank"))
+    raise RuntimeError(f"residuals are still over the least after {most_rounds} rounds")

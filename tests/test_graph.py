@@ -148,6 +148,15 @@ def test_rank_keeps_its_mass(spark):
     assert abs(rank.pagerank_double(sink, dangling=True).agg(F.sum("rank")).first()[0] - 1) < 1e-9
 
 
+def test_push_ranks_whatever_the_number_of_vertices(spark):
+    edges = spark.createDataFrame([(v, v // 2) for v in range(1, 200)], EDGES)
+    exact = dict(rows(rank.pagerank_double(edges, iterations=60)))
+    pushed = dict(rows(rank.pagerank_push(edges, least=0.01)))  # below 0.15 / 200, what each starts with
+    assert len(pushed) == 200 and all(abs(exact[v] - pushed[v]) < 0.1 * exact[v] for v in exact)
+    with pytest.raises(RuntimeError):
+        rank.pagerank_push(edges, most_rounds=2)
+
+
 def test_walkers_follow_edges(spark):
     edges = spark.createDataFrame([(0, 1), (1, 2), (1, 3), (2, 0)], EDGES)
     at = {(w, s): p for w, s, p in walk.random_walk(edges).collect()}
