@@ -6,6 +6,7 @@ contraction or blocks, and report how many rounds and edges that took.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
@@ -18,18 +19,19 @@ from lockgraph.sources.graphs import symmetric, vertices
 
 def vertex_centric(
     edges: DataFrame, state: DataFrame, message: Column, combine: Callable[[str], Column],
-    apply: Callable[[Column, Column], Column], on_demand: bool = True, metrics: RunMetrics | None = None, most_rounds: int = 10_000,
+    apply: Callable[[Column, Column], Column], on_demand: bool = True, metrics: RunMetrics | None = None, most_rounds: int | None = None,
 ) -> DataFrame:
     """Supersteps of messages along edges.
 
     ``state`` is (id, value); ``message`` is over src's ``value`` (and ``weight``);
     messages to a vertex are combined and applied.  With ``on_demand`` only edges
-    of vertices that changed are read, otherwise all are.
+    of vertices that changed are read, otherwise all are.  Supersteps go on until
+    nothing changes; with ``most_rounds``, running out of them raises.
     """
     edges = durable(edges, "edges")
     total = edges.count()
     state = durable(state.select("id", "value", F.lit(True).alias("changed")), "values")
-    for _ in range(most_rounds):
+    for done in itertools.count(1):
         active = state.filter("changed AND value IS NOT NULL") if on_demand else state.filter("value IS NOT NULL")
         sent = edges.join(active.select(F.col("id").alias("src"), "value"), "src").select(F.col("dst").alias("id"), message.alias("m"))
         read = edges.join(active.select(F.col("id").alias("src")), "src", "left_semi").count() if metrics is not None and on_demand else total
@@ -44,8 +46,9 @@ def vertex_centric(
         if metrics is not None:
             metrics.note(changed=changed, edges_read=read, active_blocks=1)
         if not changed:
-            break
-    return state.select("id", "value")
+            return state.select("id", "value")
+        if done == most_rounds:
+            raise RuntimeError(f"values still change after {most_rounds} supersteps")
 
 
 def _lower(old: Column, new: Column) -> Column:

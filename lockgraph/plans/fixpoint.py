@@ -8,6 +8,7 @@ interior of a block.
 
 from __future__ import annotations
 
+import itertools
 import threading
 import time
 from abc import ABC, abstractmethod
@@ -69,12 +70,13 @@ def choose_mode(edge_count: int, memory_bytes: int, row_bytes: int = 48) -> str:
 
 def run_blocks(
     program: LockstepProgram, blocks: DataFrame, groups: dict[int, int] | None = None,
-    concurrent: int = 1, persist_updates: bool = False, metrics: RunMetrics | None = None, most_rounds: int = 200,
+    concurrent: int = 1, persist_updates: bool = False, metrics: RunMetrics | None = None, most_rounds: int | None = None,
 ) -> DataFrame:
     """Run to the fixpoint.  ``groups`` (block -> group) makes blocks of a group one
     block for the program; ``concurrent`` runs that many waves of groups at a time in
     the batch step; ``persist_updates`` writes the exchanged updates.  No flag changes
-    the answer."""
+    the answer.  Rounds go on until nothing changes; with ``most_rounds``, running out
+    of them raises."""
     metrics = metrics if metrics is not None else RunMetrics()
     spark = blocks.sparkSession
     if groups:
@@ -89,7 +91,7 @@ def run_blocks(
     else:
         state = durable(program.seed_step(blocks), "state")
     metrics.note(active_blocks=len(sizes), changed=state.count(), edges_read=sum(sizes.values()), seconds=time.time() - began)
-    for _ in range(most_rounds):
+    for done in itertools.count(1):
         began = time.time()
         updates = program.collect_updates(state, border)
         if persist_updates:
@@ -99,8 +101,9 @@ def run_blocks(
         changed = state.filter("changed").count()
         metrics.note(active_blocks=len(active), changed=changed, edges_read=sum(sizes.get(b, 0) for b in active), seconds=time.time() - began)
         if not changed:
-            break
-    return program.assemble(state)
+            return program.assemble(state)
+        if done == most_rounds:
+            raise RuntimeError(f"blocks still change after {most_rounds} rounds")
 
 
 def _waves(program: LockstepProgram, blocks: DataFrame, ids: list[int], concurrent: int) -> DataFrame:

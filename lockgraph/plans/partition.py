@@ -6,6 +6,8 @@ exactly one block, vertices may be in several.
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -78,7 +80,7 @@ def block_diameter(links: list[tuple[int, int]]) -> int:
     return longest
 
 
-def bfs_branches(edges: DataFrame, root: int | None = None, most_levels: int = 10_000) -> DataFrame:
+def bfs_branches(edges: DataFrame, root: int | None = None, most_levels: int | None = None) -> DataFrame:
     """(id, level, branch): branch = the root's neighbour below which a vertex hangs.
 
     Direction is ignored; of several shortest ways the one over the smallest
@@ -92,7 +94,7 @@ def bfs_branches(edges: DataFrame, root: int | None = None, most_levels: int = 1
         root = top.first()["src"]
     seen = both.filter(F.col("src") == root).select(F.col("dst").alias("id"), F.lit(1).alias("level"), F.col("dst").alias("branch"))
     seen = durable(seen, "branches")
-    for level in range(2, most_levels):
+    for level in itertools.count(2):
         frontier = seen.filter(F.col("level") == level - 1).select(F.col("id").alias("src"), "branch")
         new = (
             frontier.join(both, "src").filter(F.col("dst") != root).groupBy(F.col("dst").alias("id")).agg(F.min("branch").alias("branch"))
@@ -100,9 +102,10 @@ def bfs_branches(edges: DataFrame, root: int | None = None, most_levels: int = 1
         )
         new = durable(new, "branches")
         if not new.limit(1).count():
-            break
+            return seen
+        if level == most_levels:
+            raise RuntimeError(f"vertices lie beyond {most_levels - 1} levels")
         seen = seen.unionByName(new)
-    return seen
 
 
 def branch_decompose(edges: DataFrame, block_budget: int, most_depth: int = 6) -> DataFrame:

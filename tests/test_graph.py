@@ -157,6 +157,19 @@ def test_push_ranks_whatever_the_number_of_vertices(spark):
         rank.pagerank_push(edges, most_rounds=2)
 
 
+def test_a_bound_on_rounds_is_no_answer(spark):
+    chain = spark.createDataFrame([(v, v + 1, 1) for v in range(8)], "src long, dst long, weight long")
+    blocks = partition.edge_cut(chain, 2)
+    got = fixpoint.run_blocks(fixpoint.ShortestPaths(0, one_hop=True), blocks)
+    assert dict(rows(got.select("id", "dist"))) == {v: v for v in range(9)}
+    with pytest.raises(RuntimeError):
+        fixpoint.run_blocks(fixpoint.ShortestPaths(0, one_hop=True), blocks, most_rounds=2)
+    with pytest.raises(RuntimeError):
+        baselines.vertex_centric(chain, chain.select(F.col("src").alias("id"), F.col("src").alias("value")), F.col("value"), F.min, F.least, most_rounds=2)
+    with pytest.raises(RuntimeError):
+        partition.bfs_branches(chain, root=0, most_levels=3)
+
+
 def test_walkers_follow_edges(spark):
     edges = spark.createDataFrame([(0, 1), (1, 2), (1, 3), (2, 0)], EDGES)
     at = {(w, s): p for w, s, p in walk.random_walk(edges).collect()}
