@@ -70,6 +70,29 @@ def sssp_vertex_centric(edges: DataFrame, source: int, on_demand: bool = True, m
     return out.filter("value IS NOT NULL").select("id", F.col("value").alias("dist"))
 
 
+def edge_centric_sssp(edges: DataFrame, source: int, rows: int, columns: int, metrics: RunMetrics | None = None) -> DataFrame:
+    """(id, dist): distances on the grid of ``edge_centric_wcc``, all cells every round."""
+    cell = [F.pmod(F.xxhash64("src"), F.lit(rows)).alias("r"), F.pmod(F.xxhash64("dst"), F.lit(columns)).alias("c")]
+    grid = durable(edges.select("src", "dst", "weight", *cell), "grid")
+    total = grid.count()
+    start = F.when(F.col("id") == source, 0).cast("long").alias("value")
+    state = durable(vertices(edges).select("id", start), "values")
+    while True:
+        sent = grid.join(state.filter("value IS NOT NULL").withColumnRenamed("id", "src"), "src")
+        offers = (
+            sent.groupBy("r", "c", "dst").agg(F.min(F.col("value") + F.col("weight")).alias("m"))
+            .groupBy(F.col("dst").alias("id")).agg(F.min("m").alias("m"))
+        )
+        better = F.coalesce(F.col("m") < F.coalesce("value", F.lit((1 << 63) - 1)), F.lit(False))
+        nxt = durable(state.join(offers, "id", "left").select("id", F.least("value", "m").alias("value"), better.alias("changed")), "values")
+        changed = nxt.filter("changed").count()
+        if metrics is not None:
+            metrics.note(changed=changed, edges_read=total, active_blocks=rows * columns)
+        state = nxt.select("id", "value")
+        if not changed:
+            return state.filter("value IS NOT NULL").select("id", F.col("value").alias("dist"))
+
+
 def edge_centric_wcc(edges: DataFrame, rows: int, columns: int, metrics: RunMetrics | None = None) -> DataFrame:
     """(id, component): edges lie in a rows x columns grid of their ends' hashes; every
     round streams all cells, and a cell's offers are combined before they leave it."""

@@ -156,7 +156,7 @@ register(
     f"SELECT id, dist FROM ({ORACLE_SQL['q_sssp_nation']})",
 )
 register(
-    "q_sssp_ec", lambda s, d: baselines.sssp_vertex_centric(_trade(s, d), _NATION0, on_demand=False),
+    "q_sssp_ec", lambda s, d: baselines.edge_centric_sssp(_trade(s, d), _NATION0, 2, 2),
     f"SELECT id, dist FROM ({ORACLE_SQL['q_sssp_nation']})",
 )
 

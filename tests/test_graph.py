@@ -170,6 +170,15 @@ def test_a_bound_on_rounds_is_no_answer(spark):
         partition.bfs_branches(chain, root=0, most_levels=3)
 
 
+def test_edge_centric_distances_run_on_the_grid(spark):
+    rng = random.Random(8)
+    edges = spark.createDataFrame([(rng.randrange(30), rng.randrange(30), rng.randrange(1, 9)) for _ in range(60)], "src long, dst long, weight long")
+    metrics = fixpoint.RunMetrics()
+    got = rows(baselines.edge_centric_sssp(edges, 0, 3, 2, metrics))
+    assert got == rows(baselines.sssp_vertex_centric(edges, 0))
+    assert all(r["active_blocks"] == 6 and r["edges_read"] == 60 for r in metrics.rounds)
+
+
 def test_walkers_follow_edges(spark):
     edges = spark.createDataFrame([(0, 1), (1, 2), (1, 3), (2, 0)], EDGES)
     at = {(w, s): p for w, s, p in walk.random_walk(edges).collect()}
