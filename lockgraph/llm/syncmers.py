@@ -3,12 +3,14 @@
 Letters are words.  A run of ``K`` words is an anchor if, of the runs of ``S``
 words inside it, one with the smallest hash stands first or last.  Whether a
 run is an anchor depends on its own words alone, so an edit moves the anchors
-around it and no others.  The fingerprint is the ``SKETCH`` smallest anchor
-hashes, eight hex digits each; likeness is the share of the smallest hashes of
-both that both have, an estimate of the Jaccard index of their anchors.
+around it and no others.  The fingerprint is every anchor in the order of the
+text, eight hex digits of its hash and eight of the number of its first word, so
+anchors of two texts can be lined up by place; likeness is the Jaccard index of
+all distinct anchor hashes of both.
 
-Texts are moved once, by doc_id, to meet what the edit takes from the next
-document; the order of documents is found on ids alone.
+Texts are moved once, by doc_id, to meet what the next document lends: the start
+that the edit takes, and its anchor hashes; the order of documents is found on
+ids alone.
 
 Defined cases: a null text is empty; fewer than ``K`` words are one anchor, none
 is the empty fingerprint; two empty fingerprints are alike (1), an empty and
@@ -28,7 +30,7 @@ from lockgraph.functions.durable import durable
 from lockgraph.functions.ranking import ranked
 from lockgraph.llm.common import text_or_empty
 
-K, S, SKETCH = 5, 2, 64
+K, S = 5, 2
 
 
 def word_hashes(text: Column) -> Column:
@@ -43,9 +45,8 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def anchors(hashes: Column) -> Column:
-    """Hashes (unsigned 32 bits) of the closed syncmers among the word runs, repeats included."""
-    low32 = F.lit((1 << 32) - 1)
+def placed_anchors(hashes: Column) -> Column:
+    """The closed syncmers among the word runs, in order: 32 bits of hash above 32 bits of place."""
     inner = K - S + 1  # runs of S words inside one of K
 
     def long_enough(words: Column) -> Column:
@@ -62,36 +63,48 @@ def anchors(hashes: Column) -> Column:
 
         starts = F.filter(F.sequence(F.lit(0), F.size(runs) - K), smallest_at_an_edge)
         # The inner runs overlap, so their hashes name the K words.
-        return F.transform(starts, lambda i: F.xxhash64(*[run(i, k) for k in range(inner)]).bitwiseAND(low32))
+        return F.transform(starts, lambda i: placed(F.xxhash64(*[run(i, k) for k in range(inner)]), i))
+
+    def placed(value: Column, at: Column) -> Column:
+        return F.shiftleft(value, 32).bitwiseOR(at.cast("long"))
 
     return let(
         hashes,
         lambda h: F.when(F.size(h) == 0, F.array().cast("array<bigint>"))
-        .when(F.size(h) < K, F.array(F.xxhash64(h).bitwiseAND(low32)))
+        .when(F.size(h) < K, F.array(placed(F.xxhash64(h), F.lit(0))))
         .otherwise(long_enough(h)),
     )
 
 
-def sketch(text: Column) -> Column:
-    """The smallest anchor hashes, ascending."""
-    return F.slice(F.array_sort(F.array_distinct(anchors(word_hashes(text)))), 1, SKETCH)
+def anchors(hashes: Column) -> Column:
+    """Hashes (unsigned 32 bits) of the anchors in order, repeats included."""
+    return F.transform(placed_anchors(hashes), lambda v: F.shiftrightunsigned(v, 32))
+
+
+def fingerprint(text: Column) -> Column:
+    """All anchors with their places."""
+    return placed_anchors(word_hashes(text))
 
 
-def as_text(values: Column) -> Column:
-    return F.array_join(F.transform(values, lambda v: F.lower(F.lpad(F.hex(v), 8, "0"))), "")
+def hash_set(prints: Column) -> Column:
+    """The distinct hashes of a fingerprint, as INT to halve what is moved."""
+    return F.array_distinct(F.transform(prints, lambda v: F.shiftright(v, 32).cast("int")))
+
+
+def as_text(prints: Column) -> Column:
+    return F.lower(F.array_join(F.transform(prints, lambda v: F.lpad(F.hex(v), 16, "0")), ""))
 
 
 def likeness(a: Column, b: Column) -> Column:
-    """Share of the smallest hashes of both that both have; 1 for two empty ones."""
-    lowest = F.slice(F.array_sort(F.array_union(a, b)), 1, SKETCH)
-    both = F.size(F.array_intersect(lowest, F.array_intersect(a, b)))
-    return F.when(F.size(lowest) == 0, 1.0).otherwise(both / F.size(lowest))
+    """Jaccard index of two sets of hashes; 1 for two empty ones."""
+    index = let(F.size(F.array_intersect(a, b)), lambda both: both / (F.size(a) + F.size(b) - both))
+    return F.when((F.size(a) == 0) & (F.size(b) == 0), 1.0).otherwise(index)
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """doc_id, n_chars, sketch (array of long); narrow, no shuffle."""
+    """doc_id, n_chars, prints (array of long, all anchors with places); narrow, no shuffle."""
     text = text_or_empty()
-    return docs.select(F.col("doc_id").cast("long"), F.length(text).cast("long").alias("n_chars"), sketch(text).alias("sketch"))
+    return docs.select(F.col("doc_id").cast("long"), F.length(text).cast("long").alias("n_chars"), fingerprint(text).alias("prints"))
 
 
 def edited_fingerprints(docs: DataFrame) -> DataFrame:
@@ -102,34 +115,32 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
     text = text_or_empty()
     row = [F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("id"), F.xxhash64(text).alias("th")]
     texts = docs.select(*row, text.alias("text"))
-    own = durable(
-        docs.select(*row, F.col("doc_id").cast("long"), F.length(text).cast("long").alias("n"), sketch(text).alias("sketch"))
-        .dropDuplicates(["id", "th"]),
-        "sketches",
-    )
-    order, count = ranked(own.select("id", "th", "n"), "id", "th")
+    ids = durable(docs.select(*row, F.col("doc_id").cast("long"), F.length(text).cast("long").alias("n")).dropDuplicates(["id", "th"]), "ids")
+    order, count = ranked(ids, "id", "th")
     order = durable(order, "order")
     # The document before takes the start of this one: who it is, and how much it takes.
     takes = order.select(
         ((F.col("pos") + 1) % max(count, 1)).alias("pos"), F.col("id").alias("to_id"), F.col("th").alias("to_th"),
         F.floor(F.col("n") / 4).alias("m"),
     )
-    wanted = durable(order.select("id", "th", "pos").join(takes, "pos").select("id", "th", "pos", "to_id", "to_th", "m"), "wanted")
-    # Texts are dealt out by (id, th) once: lent parts come to where their taker's text lies already.
+    wanted = durable(order.select("id", "th", "doc_id", "pos").join(takes, "pos").select("id", "th", "doc_id", "to_id", "to_th", "m"), "wanted")
+    # Texts are dealt out by (id, th) once: what is lent comes to where its taker's text lies already.
     moved = texts.join(wanted, ["id", "th"]).dropDuplicates(["id", "th"])
-    lent = moved.select(F.col("to_id").alias("id"), F.col("to_th").alias("th"), F.substring("text", 1, F.col("m").cast("int")).alias("lent"))
+    lent = moved.select(
+        F.col("to_id").alias("id"), F.col("to_th").alias("th"), F.substring("text", 1, F.col("m").cast("int")).alias("lent"),
+        hash_set(fingerprint(F.col("text"))).alias("next_set"),
+    )
     left = F.length("text") - F.floor(F.length("text") / 4)
-    edited = moved.select("id", "th", "pos", "text").join(lent, ["id", "th"]).select(
-        "pos", F.concat(F.substring("text", 1, left.cast("int")), "lent").alias("edited")
+    both = moved.select("id", "th", "doc_id", "text").join(lent, ["id", "th"])
+    edited = both.select("doc_id", "text", F.concat(F.substring("text", 1, left.cast("int")), "lent").alias("edited"), "next_set")
+    prints = edited.select(
+        "doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2("edited", 256).alias("edited_sha256"),
+        fingerprint(F.col("text")).alias("prints"), fingerprint(F.col("edited")).alias("edited_prints"), "next_set",
     )
-    edited = edited.select("pos", F.sha2("edited", 256).alias("edited_sha256"), sketch(F.col("edited")).alias("edited_sketch"))
-    mine = own.join(order.select("id", "th", "pos"), ["id", "th"]).select("pos", "doc_id", F.col("n").alias("n_chars"), "sketch")
-    mine = durable(mine, "own")
-    following = mine.select(((F.col("pos") - 1 + count) % max(count, 1)).alias("pos"), F.col("sketch").alias("next_sketch"))
-    out = mine.join(edited, "pos").join(following, "pos")
-    return out.select(
-        "doc_id", "n_chars", "edited_sha256", as_text(F.col("sketch")).alias("fingerprint"),
-        as_text(F.col("edited_sketch")).alias("edited_fingerprint"),
-        likeness(F.col("sketch"), F.col("edited_sketch")).alias("near_edited"),
-        likeness(F.col("sketch"), F.col("next_sketch")).alias("near_next"),
+    sets = prints.withColumns({"own_set": hash_set(F.col("prints")), "edited_set": hash_set(F.col("edited_prints"))})
+    return sets.select(
+        "doc_id", "n_chars", "edited_sha256", as_text(F.col("prints")).alias("fingerprint"),
+        as_text(F.col("edited_prints")).alias("edited_fingerprint"),
+        likeness(F.col("own_set"), F.col("edited_set")).alias("near_edited"),
+        likeness(F.col("own_set"), F.col("next_set")).alias("near_next"),
     )
