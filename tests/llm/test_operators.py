@@ -93,6 +93,43 @@ def test_simhash_groups(docs, empty):
     assert simhash.near_duplicates(empty).count() == 0
 
 
+def test_pipeline_stage_drops_near_copies(spark):
+    import corpus_pipeline
+
+    rng = random.Random(6)
+    texts = []
+    for _ in range(6):
+        words = [f"w{rng.randrange(3000)}" for _ in range(rng.randrange(80, 200))]
+        for changes in (0, 1, 1, 2, 3, 4, 6):
+            near = list(words)
+            for _ in range(changes):
+                near[rng.randrange(len(near))] = f"x{rng.randrange(3000)}"
+            texts.append(" ".join(near))
+    texts += [None, "one two", "One  two", "one three"]
+    sets = []
+    for t in texts:
+        w = (t or "").lower().split()
+        sets.append({tuple(w[i : i + 5]) for i in range(len(w) - 4)} or {tuple(w)})
+    parent = list(range(len(texts)))
+
+    def find(v):
+        while parent[v] != v:
+            v = parent[v]
+        return v
+
+    for a in range(len(texts)):
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = find(a), find(b)
+                parent[max(x, y)] = min(x, y)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    kept = corpus_pipeline.drop_near_copies(spark, df, "")
+    assert kept.columns == df.columns
+    assert {r["doc_id"] for r in kept.collect()} == {v for v in range(len(texts)) if parent[v] == v}
+    assert 6 < kept.count() < 40
+    assert corpus_pipeline.drop_near_copies(spark, df.limit(0), "").count() == 0
+
+
 def test_shards_split_without_losing_links(spark):
     rng = random.Random(3)
     base = [rng.getrandbits(64) for _ in range(30)]
