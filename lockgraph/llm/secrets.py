@@ -1,9 +1,9 @@
 """Secret scans: fixed patterns, and strings that a tokenizer finds costly.
 
 A byte-pair vocabulary spends few tokens on text it was made for and many on
-random characters.  A run of key-like characters with few characters per token
-is therefore a likely secret, unless it is a digest of a usual length, a UUID,
-or a name made of words.  Patterns with fixed shapes are found besides, and
+random characters.  A run of key-like characters, or a part or window of it, with
+few characters per token is therefore a likely secret, unless it is a digest of a
+usual length, a UUID, a name made of words, or without letters.  Patterns with fixed shapes are found besides, and
 stay whatever the test says.
 
 Defined cases: a null text is empty and has no spans; spans count code points,
@@ -28,7 +28,12 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]{16,}")
 HEX = re.compile(r"[0-9a-f]{24,}")
 
 #: A run is judged from this length on, and is random below this many characters per token.
+SHORTEST = 20
 RUN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+#: What lies between marks; a window with more marks than a random one is likely to have is a date, a path or a list.
+PART, MARK, MOST_MARKS = re.compile(r"[A-Za-z0-9]{20,}"), re.compile(r"[+/_=-]"), 3
+#: So many letters of one case are no word of a name.
+ONE_CASE = re.compile(r"[a-z]{20,}|[A-Z]{20,}")
 MOST_CHARS_PER_TOKEN = 2.0
 DIGEST_LENGTHS = (32, 40, 56, 64, 96, 128)
 UUID = re.compile(r"[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}")
@@ -67,23 +72,58 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 
 
 def looks_known(run: str) -> bool:
-    """A digest of a usual length, a UUID, or a name of words."""
+    """A digest of a usual length, a UUID, a name of words, or no letter at all."""
     if HEX_RUN.fullmatch(run) and len(run) in DIGEST_LENGTHS:
         return True
-    if UUID.search(run) or NAME.fullmatch(run):
+    if UUID.fullmatch(run) or NAME.fullmatch(run) and not ONE_CASE.search(run):
         return True
-    return not (any(c.isdigit() for c in run) and any(c.isalpha() for c in run))
+    return not any(c.isalpha() for c in run)
+
+
+def looks_random(run: str, ranks: str) -> bool:
+    return not looks_known(run) and len(run) < MOST_CHARS_PER_TOKEN * len(_encoding(ranks).encode_ordinary(run))
+
+
+def random_parts(run: str, ranks: str) -> list[tuple[int, int]]:
+    """(start, end) of what is random in a run: all of it, else parts between marks, else windows.
+
+    What stands beside a key in its run, as a path does, would hide it in the
+    ratio of the whole.
+    """
+    if looks_known(run):
+        return []
+    if looks_random(run, ranks):
+        return [(0, len(run))]
+    found, rest = [], []
+    at = 0
+    for m in PART.finditer(run):
+        known = looks_known(m[0])
+        if known or looks_random(m[0], ranks):
+            found += [] if known else [m.span()]
+            rest.append((at, m.start()))
+            at = m.end()
+    rest.append((at, len(run)))
+    for lo, hi in rest:
+        merged: list[tuple[int, int]] = []
+        for s in range(lo, hi - SHORTEST + 1):
+            window = run[s : s + SHORTEST]
+            if len(MARK.findall(window)) <= MOST_MARKS and looks_random(window, ranks):
+                merged = [*merged[:-1], (merged[-1][0], s + SHORTEST)] if merged and s <= merged[-1][1] else [*merged, (s, s + SHORTEST)]
+        found += merged
+    return sorted(found)
 
 
 def random_spans(text: str, taken: list[tuple[int, int, str]], ranks: str) -> list[tuple[int, int, str]]:
-    """Runs that cost many tokens, where no other span lies."""
+    """Random strings in runs, where no other span and no UUID lies."""
     found = []
     for m in RUN.finditer(text):
-        run, (lo, hi) = m[0], m.span()
-        if any(s < hi and lo < e for s, e, _ in taken) or looks_known(run):
-            continue
-        if len(run) < MOST_CHARS_PER_TOKEN * len(_encoding(ranks).encode_ordinary(run)):
-            found.append((lo, hi, "random"))
+        lo, hi = m.span()
+        cut = [(s, e) for s, e, _ in taken if s < hi and lo < e] + [u.span() for u in UUID.finditer(text, lo, hi)]
+        at = lo
+        for s, e in [*sorted(cut), (hi, hi)]:
+            if s - at >= SHORTEST:
+                found += [(at + a, at + b, "random") for a, b in random_parts(text[at:s], ranks)]
+            at = max(at, e)
     return found
 
 

@@ -266,6 +266,24 @@ def test_secrets(docs, empty):
     assert secrets.scan(empty).count() == 0
 
 
+def test_secrets_in_letters_and_beside_other_text():
+    import string
+
+    ranks, rng = secrets.default_ranks(), random.Random(12)
+    draw = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))
+    for letters in (string.ascii_letters, string.ascii_lowercase, string.ascii_letters + string.digits):
+        keys = [draw(letters, n) for n in range(20, 41) for _ in range(5)]
+        assert sum(secrets.random_spans(k, [], ranks) == [(0, len(k), "random")] for k in keys) >= 0.97 * len(keys)
+    key, uuid = "aB3dE5fG7hJ9kL1mN2pQ", "123e4567-e89b-12d3-a456-426614174000"
+    path = "documents/projects/customers/information/applications/"
+    found = lambda t: [t[s:e] for s, e, _ in secrets.random_spans(t, secrets.base_spans(t), ranks)]
+    assert found(path + key) == [key] and found(f"{uuid}/{key}") == [f"/{key}"] and found(uuid) == []
+    (marked,) = found(path + "aB3dE5f/G7hJ9kL+1mN2pQ4rS6")
+    assert marked.endswith("G7hJ9kL+1mN2pQ4rS6")
+    assert found("0af1" * 8 + "/" + key) == ["/" + key]
+    assert not any(map(found, (path, "user_account_settings_page", "2024-01-15-12-30-45-978-316", "internationalization_settings")))
+
+
 PAGES = [
     ("<html><head><title>T</title><style>p{}</style><script>var t='</p>';</script></head><body><nav><ul><li><a href='/'>Home</a></li></ul></nav>"
      "<div class=ad>Buy</div><article><h1>Head &amp; more</h1><p>One <b>two</b><br>three\n four</p><div class='comments'>no</div></article><footer>&copy;</footer>", "Head & more One two three four"),
