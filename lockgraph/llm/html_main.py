@@ -5,7 +5,7 @@ its text outside links; sums over a sliding window of lines give a curve that
 stays low over menus and footers and surges at the article.  Text is kept from
 each surge to the dive that ends it.  Containers that say what they are (menus,
 adverts, forms, comments ...) weigh nothing, and where a page marks its article
-the curve is taken over the marked lines.
+every marked line is kept: the surge test decides nothing there.
 
 Defined cases: a null or empty page has empty text; a page that is cut off loses
 an unfinished tag alone; plain text without markup is one block; repeated rows
@@ -29,6 +29,17 @@ BESIDE = ("nav", "footer", "aside", "form", "dialog", "menu", "button")
 INLINE = ("a", "abbr", "acronym", "b", "bdi", "bdo", "big", "cite", "code", "del", "dfn", "em", "font", "i", "ins",
           "kbd", "label", "mark", "q", "s", "samp", "small", "span", "strike", "strong", "sub", "sup", "time", "tt",
           "u", "var", "wbr", "img", "data", "ruby", "rt", "rp")
+#: Elements whose end tag may be left out: by start tag, what it ends and what bounds the search.
+_ROWS, _CELLS = ("thead", "tbody", "tfoot"), ("td", "th")
+ENDS = {
+    "li": (("li",), ("ul", "ol", "section", "article", "main", "table")), "dt": (("dt", "dd"), ("dl",)), "dd": (("dt", "dd"), ("dl",)),
+    "td": (_CELLS, ("table",)), "th": (_CELLS, ("table",)), "tr": (("tr", *_CELLS), ("table",)),
+    **{n: ((*_ROWS, "tr", *_CELLS), ("table",)) for n in _ROWS},
+}
+#: Start tags that end an open paragraph.
+ENDS_P = ("address", "article", "aside", "blockquote", "center", "dd", "details", "dialog", "dir", "div", "dl", "dt", "fieldset",
+          "figcaption", "figure", "footer", "form", "h1", "h2", "h3", "h4", "h5", "h6", "header", "hgroup", "hr", "li", "main",
+          "menu", "nav", "ol", "p", "pre", "section", "summary", "table", "ul")
 VOID = ("area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr")
 ASIDE_WORDS = ("ad", "ads", "advert", "adverts", "advertisement", "advertising", "sponsor", "sponsored", "promo", "banner",
                "nav", "navbar", "navigation", "menu", "breadcrumb", "breadcrumbs", "header", "masthead", "topbar", "footer",
@@ -38,7 +49,7 @@ ASIDE_WORDS = ("ad", "ads", "advert", "adverts", "advertisement", "advertising",
 ASIDE_ROLES = ("navigation", "banner", "contentinfo", "complementary", "search", "form", "dialog", "alert", "menu", "menubar")
 
 TAG = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
-ATTRIBUTE = re.compile(r"""\b(class|id|role|hidden)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
+ATTRIBUTE = re.compile(r"""([^\s"'>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 WHITE = re.compile(r"\s+")
 
 
@@ -53,7 +64,7 @@ def _beside(name: str, attributes: str, in_article: bool) -> bool:
         if key == "hidden" and name != "input" or key == "role" and value.strip() in ASIDE_ROLES:
             return True
         if key in ("class", "id") and name not in ("body", "html", "article", "main"):
-            if any(w in ASIDE_WORDS for w in re.split(r"[^a-z]+", value)):
+            if any(w in ASIDE_WORDS for w in value.split()):  # whole tokens: "no-sidebar" is no sidebar
                 return True
     return False
 
@@ -82,6 +93,16 @@ def lines(page: str) -> list[tuple[str, int, bool]]:
             hidden -= hides
             articles -= name in ("article", "main")
 
+    def end_open(names: tuple[str, ...], bounds: tuple[str, ...]) -> None:
+        """Leave the outermost open one of ``names`` inside the innermost of ``bounds``."""
+        upto = len(stack)
+        for i in range(len(stack) - 1, -1, -1):
+            if stack[i][0] in names:
+                upto = i
+            elif stack[i][0] in bounds:
+                break
+        leave(upto)
+
     at = 0
     while True:
         m = TAG.search(page, at)
@@ -109,6 +130,11 @@ def lines(page: str) -> list[tuple[str, int, bool]]:
         if name in INLINE and not (not closing and name not in VOID and _beside(name, attributes, articles > 0)) and not any(n == name for n, _ in stack):
             continue
         end_block()
+        if not closing and stack:
+            if name in ENDS_P:
+                end_open(("p",), ("table", "button", *_CELLS))
+            if name in ENDS:
+                end_open(*ENDS[name])
         if name in VOID:
             continue
         if closing:
@@ -118,7 +144,7 @@ def lines(page: str) -> list[tuple[str, int, bool]]:
                     break
         elif not attributes.endswith("/"):
             hides = name == "head" or _beside(name, attributes, articles > 0)
-            if name in ("article", "main", "head", "body", "section", "div", "ul", "ol", "table") or hides or name in INLINE:
+            if name in ("article", "main", "head", "body", "section", "div", "ul", "ol", "dl", "table") or hides or name in INLINE:
                 if name == "body":
                     leave(0)
                 stack.append((name, hides))

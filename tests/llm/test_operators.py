@@ -293,6 +293,19 @@ PAGES = [
 ]
 
 
+HIDING = [
+    ("<article><p style='overflow:hidden'>One</p><p aria-hidden=\"false\">two</p><p><a href='/p/hidden-gems'>three</a> <a href='/x?id=menu'>four</a></p><p data-x=id=ad>five</p><p title='a hidden role=\"menu\"'>six</p></article>", "One two three four five six"),
+    ("<article><div class='wrapper no-sidebar'><section id=related-work><p>Kept</p></section></div><div class='x ad'>no</div><p HIDDEN>no</p><div role=\"Menu\">no</div></article>", "Kept"),
+    ("<article><p hidden>no<p>yes<ul><li class=ad>no<ul><li>no</ul>no<li>item</ul><p class=promo>no <b>no</b><h2>Head</h2><dl><dt hidden>no<dd>text</dl>"
+     "<table><tr><td hidden>no<td>cell<tr class=ad><td>no<tr><td>row</table></article>", "yes item Head text cell row"),
+]
+
+
+def test_main_text_hides_what_says_so_and_no_more():
+    for page, want in HIDING:
+        assert html_main.main_text(page) == want
+
+
 def test_main_text(spark):
     for page, want in PAGES:
         assert html_main.main_text(page) == want
