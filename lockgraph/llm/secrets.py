@@ -3,8 +3,9 @@
 A byte-pair vocabulary spends few tokens on text it was made for and many on
 random characters.  A run of key-like characters, or a part or window of it, with
 few characters per token is therefore a likely secret, unless it is a digest of a
-usual length, a UUID, a name made of words, or without letters.  Patterns with fixed shapes are found besides, and
-stay whatever the test says.
+usual length, a UUID, or a name made of words that the vocabulary knows; runs of
+letters or of digits alone are judged as any other.  Patterns with fixed shapes are
+found besides, and stay whatever the test says.  Time is linear in the text.
 
 Defined cases: a null text is empty and has no spans; spans count code points,
 ends exclusive; repeated rows are scanned alike; very long texts are scanned in
@@ -13,6 +14,7 @@ full; other columns are passed over.
 
 from __future__ import annotations
 
+import itertools
 import re
 from functools import cache
 
@@ -31,15 +33,14 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 SHORTEST = 20
 RUN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 #: What lies between marks; a window with more marks than a random one is likely to have is a date, a path or a list.
-PART, MARK, MOST_MARKS = re.compile(r"[A-Za-z0-9]{20,}"), re.compile(r"[+/_=-]"), 3
-#: So many letters of one case are no word of a name.
-ONE_CASE = re.compile(r"[a-z]{20,}|[A-Z]{20,}")
+PART, MARKS, MOST_MARKS = re.compile(r"[A-Za-z0-9]{20,}"), "+/_=-", 3
 MOST_CHARS_PER_TOKEN = 2.0
 DIGEST_LENGTHS = (32, 40, 56, 64, 96, 128)
 UUID = re.compile(r"[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}")
 HEX_RUN = re.compile(r"[0-9a-fA-F]+")
-#: Names: words in one case joined by the usual marks, numbers between them.
-NAME = re.compile(r"(?:[A-Z]?[a-z]{3,}|[A-Z]{3,}|\d{1,4})(?:[-_/+=]?(?:[A-Z]?[a-z]{3,}|[A-Z]{3,}|\d{1,4}))*")
+#: A name's pieces: words in one case, numbers, marks.  The pieces of a run are told apart in one way only.
+PIECE = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+|[0-9]+|[-_/+=]")
+SHORTEST_WORD, LONGEST_NUMBER = 3, 4
 
 
 def default_ranks() -> str:
@@ -71,17 +72,68 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     return found
 
 
-def looks_known(run: str) -> bool:
-    """A digest of a usual length, a UUID, a name of words, or no letter at all."""
-    if HEX_RUN.fullmatch(run) and len(run) in DIGEST_LENGTHS:
-        return True
-    if UUID.fullmatch(run) or NAME.fullmatch(run) and not ONE_CASE.search(run):
-        return True
-    return not any(c.isalpha() for c in run)
+def token_ends(run: str, ranks: str) -> list[int]:
+    """Where the tokens of a run end; a run is ASCII, so bytes are characters."""
+    encoding = _encoding(ranks)
+    return list(itertools.accumulate(map(len, encoding.decode_tokens_bytes(encoding.encode_ordinary(run)))))
 
 
-def looks_random(run: str, ranks: str) -> bool:
-    return not looks_known(run) and len(run) < MOST_CHARS_PER_TOKEN * len(_encoding(ranks).encode_ordinary(run))
+def is_digest_or_id(run: str) -> bool:
+    """A digest of a usual length, or a UUID, from end to end."""
+    return bool(len(run) in DIGEST_LENGTHS and HEX_RUN.fullmatch(run) or UUID.fullmatch(run))
+
+
+def is_name(run: str, ends: list[int]) -> bool:
+    """Words that the vocabulary knows, short numbers, and single marks between them.
+
+    One pass: each piece is looked at once, and so is each token.
+    """
+    at, marked = 0, True
+    for m in PIECE.finditer(run):
+        first, last = run[m.start()], m.end()
+        if first in MARKS:
+            if marked:
+                return False
+            marked = True
+            continue
+        marked = False
+        if first.isdigit():
+            if last - m.start() > LONGEST_NUMBER:
+                return False
+            continue
+        while ends[at] <= m.start():
+            at += 1
+        stop = at
+        while ends[stop] < last:
+            stop += 1
+        if last - m.start() < max(SHORTEST_WORD, MOST_CHARS_PER_TOKEN * (stop - at + 1)):
+            return False
+        at = stop
+    return not marked
+
+
+def is_costly(chars: int, tokens: int) -> bool:
+    return chars < MOST_CHARS_PER_TOKEN * tokens
+
+
+def random_windows(run: str, lo: int, hi: int, ends: list[int]) -> list[tuple[int, int]]:
+    """Ranges of run[lo:hi] that windows of SHORTEST characters with few marks and many tokens cover."""
+    if hi - lo < SHORTEST:
+        return []
+    import numpy as np
+
+    starts = np.arange(lo, hi - SHORTEST + 1)
+    # Tokens that begin before a place; those that a window touches follow from both its ends.
+    begun = np.searchsorted(np.array([0, *ends[:-1]]), np.arange(lo, hi + 1), side="left")
+    inside = np.array([0, *ends[:-1]])
+    cut = np.isin(starts, inside, assume_unique=True)
+    tokens = begun[SHORTEST:] - begun[: len(starts)] + ~cut
+    marks = np.concatenate([[0], np.cumsum(np.isin(np.frombuffer(run[lo:hi].encode(), np.uint8), np.frombuffer(MARKS.encode(), np.uint8)))])
+    hits = starts[(tokens * MOST_CHARS_PER_TOKEN > SHORTEST) & (marks[SHORTEST:] - marks[:-SHORTEST] <= MOST_MARKS)]
+    if not len(hits):
+        return []
+    gaps = np.flatnonzero(np.diff(hits) > SHORTEST)
+    return list(zip(hits[np.r_[0, gaps + 1]].tolist(), (hits[np.r_[gaps, len(hits) - 1]] + SHORTEST).tolist(), strict=True))
 
 
 def random_parts(run: str, ranks: str) -> list[tuple[int, int]]:
@@ -90,35 +142,38 @@ def random_parts(run: str, ranks: str) -> list[tuple[int, int]]:
     What stands beside a key in its run, as a path does, would hide it in the
     ratio of the whole.
     """
-    if looks_known(run):
+    if is_digest_or_id(run):
+        return []
+    ends = token_ends(run, ranks)
+    if is_name(run, ends):
         return []
-    if looks_random(run, ranks):
+    if is_costly(len(run), len(ends)):
         return [(0, len(run))]
-    found, rest = [], []
-    at = 0
+    found, at = [], 0
     for m in PART.finditer(run):
-        known = looks_known(m[0])
-        if known or looks_random(m[0], ranks):
+        known = is_digest_or_id(m[0])
+        if known or is_costly(len(m[0]), len(token_ends(m[0], ranks))):
             found += [] if known else [m.span()]
-            rest.append((at, m.start()))
+            found += random_windows(run, at, m.start(), ends)
             at = m.end()
-    rest.append((at, len(run)))
-    for lo, hi in rest:
-        merged: list[tuple[int, int]] = []
-        for s in range(lo, hi - SHORTEST + 1):
-            window = run[s : s + SHORTEST]
-            if len(MARK.findall(window)) <= MOST_MARKS and looks_random(window, ranks):
-                merged = [*merged[:-1], (merged[-1][0], s + SHORTEST)] if merged and s <= merged[-1][1] else [*merged, (s, s + SHORTEST)]
-        found += merged
-    return sorted(found)
+    return sorted(found + random_windows(run, at, len(run), ends))
 
 
 def random_spans(text: str, taken: list[tuple[int, int, str]], ranks: str) -> list[tuple[int, int, str]]:
     """Random strings in runs, where no other span and no UUID lies."""
     found = []
+    others = sorted((s, e) for s, e, _ in taken)
+    reach = list(itertools.accumulate((e for _, e in others), max))
+    first = 0  # of the other spans, those before it end before the run
     for m in RUN.finditer(text):
         lo, hi = m.span()
-        cut = [(s, e) for s, e, _ in taken if s < hi and lo < e] + [u.span() for u in UUID.finditer(text, lo, hi)]
+        while first < len(others) and reach[first] <= lo:
+            first += 1
+        cut = [u.span() for u in UUID.finditer(text, lo, hi)]
+        k = first
+        while k < len(others) and others[k][0] < hi:
+            cut.append(others[k])
+            k += 1
         at = lo
         for s, e in [*sorted(cut), (hi, hi)]:
             if s - at >= SHORTEST:
