@@ -77,13 +77,15 @@ class _Cuts(dict):
 class PieceEncoder:
     """Ids of a text as little-endian unsigned 32-bit bytes."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, special_as_text: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         import numpy as np
         from tokenizers import Tokenizer
 
         tokenizer = Tokenizer.from_file(path)
-        tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        tokenizer.encode_special_tokens = special_as_text
+        # The library looks for added tokens before it makes pieces, so a text with one is not cut here.
+        self.added = () if special_as_text else tuple(t.content for t in tokenizer.get_added_tokens_decoder().values())
 
         def whole(text: str) -> bytes:
             return np.array(tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
@@ -100,6 +102,8 @@ class PieceEncoder:
         self.rest = _Cuts(whole, word, " ", after=self.first)
 
     def encode(self, text: str) -> bytes:
+        if any(a in text for a in self.added):
+            return self.whole(text)
         first, *rest = text.split(" ")
         try:
             return self.first[first] + b"".join(map(self.rest.__getitem__, rest))
@@ -108,6 +112,10 @@ class PieceEncoder:
 
 
 @cache
-def encoder(path: str) -> PieceEncoder:
-    """One per Python worker; workers are reused across tasks."""
-    return PieceEncoder(path)
+def encoder(path: str, special_as_text: bool = False) -> PieceEncoder:
+    """One per Python worker; workers are reused across tasks.
+
+    ``special_as_text``: the strings of special tokens in a text are ordinary
+    text; otherwise they get their own ids, as in a plain call of the library.
+    """
+    return PieceEncoder(path, special_as_text)
