@@ -58,6 +58,31 @@ def test_index_remembers_earlier_batches(spark, docs):
     index.drop()
 
 
+def test_index_outlives_its_session_name_and_takes_a_batch_twice(spark, tmp_path):
+    path = f"file://{tmp_path}/index"
+    rows = lambda ids: spark.createDataFrame([(i, f"text {i % 7}") for i in ids], "doc_id long, text string")
+    first = exact_dedup.DigestIndex(spark, path, buckets=3)
+    first.ingest(rows(range(5)), "a").count()
+    first.close()
+    index = exact_dedup.DigestIndex(spark, path, buckets=9)
+    assert index.buckets == 3 and index.rows().count() == 5
+    for _ in range(2):  # the second run meets the rows of other batches alone
+        got = {r["doc_id"]: (r["keep_id"], r["kept"]) for r in index.ingest(rows(range(5, 12)), "b").collect()}
+        assert got == {i: (i % 7, i < 7) for i in range(5, 12)}
+        assert index.rows().count() == 7 and spark.table(index.name).count() == 7
+    anti = exact_dedup.digests(rows(range(9))).join(index.rows().hint("merge"), "digest", "left_anti")
+    text = anti._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in text and text.count("Exchange hashpartitioning(digest") == 1
+    index.drop()
+    assert exact_dedup.DigestIndex(spark, path, buckets=2).rows().count() == 0
+
+
+def test_any_number_of_batches_gives_the_same_verdicts(docs):
+    want = sorted(map(str, exact_dedup.exact_duplicates(docs, batches=1).collect()))
+    for n in (2, 5):
+        assert sorted(map(str, exact_dedup.exact_duplicates(docs, batches=n).collect())) == want
+
+
 def brute_print(text):
     import re
 
