@@ -1,22 +1,28 @@
 """Document fingerprints from closed syncmers, with DataFrame functions only.
 
-Letters are words.  A run of ``K`` words is an anchor if, of the runs of ``S``
-words inside it, one with the smallest hash stands first or last.  Whether a
-run is an anchor depends on its own words alone, so an edit moves the anchors
-around it and no others.  The fingerprint is every anchor in the order of the
-text, eight hex digits of its hash and eight of the number of its first word, so
-anchors of two texts can be lined up by place; likeness is the Jaccard index of
-all distinct anchor hashes of both.
+Letters are words; a word of over ``LONGEST_WORD`` characters, as in scripts
+without spaces, is spelt out, each character a letter.  A run of ``K`` letters is
+an anchor if, of the runs of ``S`` letters inside it, one with the smallest hash
+stands first or last.  Whether a run is an anchor depends on its own letters
+alone, so an edit moves the anchors around it and no others.  The fingerprint is
+every anchor in the order of the text, eight hex digits of its hash and eight of
+the number of its first letter.
+
+Two fingerprints are matched by place: an anchor counts as shared where the same
+anchor is followed by the same next one at the same distance, so anchors that
+stand in another order or further apart do not match, while a passage that has
+moved as a whole does.  Likeness is the Jaccard index of these steps.
 
 Texts are moved once, by doc_id, to meet what the next document lends: the start
 that the edit takes, and its anchor hashes; the order of documents is found on
 ids alone.
 
-Defined cases: a null text is empty; fewer than ``K`` words are one anchor, none
+Defined cases: a null text is empty; fewer than ``K`` letters are one anchor, none
 is the empty fingerprint; two empty fingerprints are alike (1), an empty and
 another are not (0); rows that share a doc_id are ordered by a hash of their
-text, and rows that repeat both count as one; null ids come first; one document
-is its own next one; an empty table gives no rows.
+text; of rows that repeat both, each is followed by the next of them and the last
+by the document after; null ids come first; one document is its own next one; an
+empty table gives no rows; other columns are passed over.
 """
 
 from __future__ import annotations
@@ -31,13 +37,18 @@ from lockgraph.functions.ranking import ranked
 from lockgraph.llm.common import text_or_empty
 
 K, S = 5, 2
+#: Longer words are spelt out.
+LONGEST_WORD = 32
+LOW = (1 << 32) - 1
 
 
 def word_hashes(text: Column) -> Column:
-    """Hashes of the words, in order."""
+    """Hashes of the letters, in order."""
     squeezed = F.trim(F.regexp_replace(text, r"[\x20\x09-\x0D]+", " "))
     words = F.when(squeezed == "", F.array().cast("array<string>")).otherwise(F.split(squeezed, " "))
-    return F.transform(words, lambda w: F.xxhash64(w))
+    spelt = F.flatten(F.transform(words, lambda w: F.when(F.length(w) > LONGEST_WORD, F.split(w, "")).otherwise(F.array(w))))
+    letters = F.when(squeezed.rlike(f"[^ ]{{{LONGEST_WORD + 1}}}"), spelt).otherwise(words)
+    return F.transform(letters, lambda w: F.xxhash64(w))
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -86,9 +97,17 @@ def fingerprint(text: Column) -> Column:
     return placed_anchors(word_hashes(text))
 
 
-def hash_set(prints: Column) -> Column:
-    """The distinct hashes of a fingerprint, as INT to halve what is moved."""
-    return F.array_distinct(F.transform(prints, lambda v: F.shiftright(v, 32).cast("int")))
+def step_set(prints: Column) -> Column:
+    """The distinct steps of a fingerprint: an anchor, the next one, and how far off it is; as INT to halve what is moved."""
+
+    def step(here: Column, after: Column) -> Column:
+        # Places are the low halves: their difference is the distance, whatever stands before.
+        gap = after.bitwiseAND(LOW) - here.bitwiseAND(LOW)
+        return F.shiftright(F.xxhash64(F.shiftrightunsigned(here, 32), F.shiftrightunsigned(after, 32), gap), 32).cast("int")
+
+    alone = F.transform(prints, lambda v: F.shiftright(v, 32).cast("int"))
+    steps = F.zip_with(F.slice(prints, 1, F.greatest(F.size(prints) - 1, F.lit(0))), F.slice(prints, 2, F.size(prints)), step)
+    return F.when(F.size(prints) < 2, alone).otherwise(F.array_distinct(steps))
 
 
 def as_text(prints: Column) -> Column:
@@ -115,32 +134,38 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
     text = text_or_empty()
     row = [F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("id"), F.xxhash64(text).alias("th")]
     texts = docs.select(*row, text.alias("text"))
-    ids = durable(docs.select(*row, F.col("doc_id").cast("long"), F.length(text).cast("long").alias("n")).dropDuplicates(["id", "th"]), "ids")
+    ids = docs.select(*row, F.col("doc_id").cast("long"), F.length(text).cast("long").alias("n"))
+    ids = durable(ids.groupBy("id", "th").agg(F.first("doc_id").alias("doc_id"), F.first("n").alias("n"), F.count(F.lit(1)).alias("rows")), "ids")
     order, count = ranked(ids, "id", "th")
     order = durable(order, "order")
-    # The document before takes the start of this one: who it is, and how much it takes.
-    takes = order.select(
+    # Who takes the start of a document: the one before it, once, and itself as often as rows repeat it.
+    before = order.select(
         ((F.col("pos") + 1) % max(count, 1)).alias("pos"), F.col("id").alias("to_id"), F.col("th").alias("to_th"),
         F.floor(F.col("n") / 4).alias("m"),
     )
-    wanted = durable(order.select("id", "th", "doc_id", "pos").join(takes, "pos").select("id", "th", "doc_id", "to_id", "to_th", "m"), "wanted")
+    itself = F.struct(F.col("id").alias("to_id"), F.col("th").alias("to_th"), F.floor(F.col("n") / 4).alias("m"), (F.col("rows") - 1).alias("times"))
+    first = F.struct("to_id", "to_th", "m", F.lit(1).cast("long").alias("times"))
+    takers = F.when(F.col("rows") > 1, F.array(first, itself)).otherwise(F.array(first))
+    wanted = order.select("id", "th", "doc_id", "pos", "n", "rows").join(before, "pos")
+    wanted = durable(wanted.select("id", "th", "doc_id", takers.alias("takers")), "wanted")
     # Texts are dealt out by (id, th) once: what is lent comes to where its taker's text lies already.
     moved = texts.join(wanted, ["id", "th"]).dropDuplicates(["id", "th"])
-    lent = moved.select(
-        F.col("to_id").alias("id"), F.col("to_th").alias("th"), F.substring("text", 1, F.col("m").cast("int")).alias("lent"),
-        hash_set(fingerprint(F.col("text"))).alias("next_set"),
+    lent = moved.select(step_set(fingerprint(F.col("text"))).alias("next_set"), "text", F.explode("takers").alias("to")).select(
+        F.col("to.to_id").alias("id"), F.col("to.to_th").alias("th"), F.substring("text", 1, F.col("to.m").cast("int")).alias("lent"),
+        "next_set", "to.times",
     )
     left = F.length("text") - F.floor(F.length("text") / 4)
     both = moved.select("id", "th", "doc_id", "text").join(lent, ["id", "th"])
-    edited = both.select("doc_id", "text", F.concat(F.substring("text", 1, left.cast("int")), "lent").alias("edited"), "next_set")
+    edited = both.select("doc_id", "text", F.concat(F.substring("text", 1, left.cast("int")), "lent").alias("edited"), "next_set", "times")
     prints = edited.select(
         "doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2("edited", 256).alias("edited_sha256"),
-        fingerprint(F.col("text")).alias("prints"), fingerprint(F.col("edited")).alias("edited_prints"), "next_set",
+        fingerprint(F.col("text")).alias("prints"), fingerprint(F.col("edited")).alias("edited_prints"), "next_set", "times",
     )
-    sets = prints.withColumns({"own_set": hash_set(F.col("prints")), "edited_set": hash_set(F.col("edited_prints"))})
-    return sets.select(
+    sets = prints.withColumns({"own_set": step_set(F.col("prints")), "edited_set": step_set(F.col("edited_prints"))})
+    found = sets.select(
         "doc_id", "n_chars", "edited_sha256", as_text(F.col("prints")).alias("fingerprint"),
         as_text(F.col("edited_prints")).alias("edited_fingerprint"),
         likeness(F.col("own_set"), F.col("edited_set")).alias("near_edited"),
-        likeness(F.col("own_set"), F.col("next_set")).alias("near_next"),
+        likeness(F.col("own_set"), F.col("next_set")).alias("near_next"), "times",
     )
+    return found.withColumn("times", F.explode(F.sequence(F.lit(1).cast("long"), "times"))).drop("times")

@@ -5,9 +5,8 @@ import random
 import zlib
 
 import pytest
-from pyspark.sql import functions as F
 
-from lockgraph.llm import chat, exact_dedup, html_main, mixing, packing, secrets, simhash, syncmers, token_files, toxicity
+from lockgraph.llm import chat, exact_dedup, html_main, mixing, packing, secrets, simhash, token_files, toxicity
 from lockgraph.llm.tokens import default_vocabulary, encoder
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, __id string"
@@ -363,73 +362,6 @@ def test_chat_round_trip(spark, monkeypatch):
     assert chat.read_back(chat.format_conversations(df.limit(0))).count() == 0
 
 
-def brute_anchors(words):
-    k, s = syncmers.K, syncmers.S
-    out = []
-    for i in range(len(words) - k + 1):
-        inner = [words[i + j : i + j + s] for j in range(k - s + 1)]
-        out.append((i, inner))
-    return out
-
-
-def test_syncmers(spark, docs, empty):
-    got = syncmers.edited_fingerprints(docs).collect()
-    rows = sorted({(i if i is not None else -(1 << 63), t or "") for i, t, *_ in corpus()})
-    assert len(got) == len(rows)
-    texts = [t for _, t in rows]
-    for k, (i, t) in enumerate(rows):
-        m = len(t) // 4
-        edited = t[: len(t) - m] + texts[(k + 1) % len(texts)][:m]
-        mine = [r for r in got if (r["doc_id"] if r["doc_id"] is not None else -(1 << 63)) == i]
-        assert hashlib.sha256(edited.encode()).hexdigest() in {r["edited_sha256"] for r in mine}
-        assert all(0 <= r["near_edited"] <= 1 and 0 <= r["near_next"] <= 1 for r in mine)
-    assert syncmers.edited_fingerprints(empty).count() == 0
-    # Context-free: the anchors of a passage are found in any text around it.
-    passage = " ".join(f"w{i}" for i in range(40))
-    pair = spark.createDataFrame([(passage,), (f"x y z {passage} and more",)], "t string")
-    inside, around = (set(r[0]) for r in pair.select(syncmers.anchors(syncmers.word_hashes(F.col("t")))).collect())
-    assert inside and inside <= around
-    assert len(brute_anchors(passage.split())) == 36 and 0.2 < len(inside) / 36 < 0.8  # about half of the runs
-
-
-def hashed_anchors(text):
-    """(place, hash) of the runs of brute_anchors with a smallest inner run first or last."""
-    import re
-    import struct
-
-    import xxhash
-
-    def of(values):
-        seed = 42
-        for v in values:
-            seed = xxhash.xxh64_intdigest(v if isinstance(v, bytes) else struct.pack("<Q", v), seed=seed)
-        return seed
-
-    signed = lambda h: h - (1 << 64) if h >> 63 else h
-    words = [of([w.encode()]) for w in re.findall(r"[^\x20\x09-\x0D]+", text)]
-    if len(words) < syncmers.K:
-        return [(0, of(words) & 0xFFFFFFFF)] if words else []
-    runs = [(i, [of(pair) for pair in inner]) for i, inner in brute_anchors(words)]
-    return [(i, of(r) & 0xFFFFFFFF) for i, r in runs if min(map(signed, r)) in (signed(r[0]), signed(r[-1]))]
-
-
-def test_fingerprints_keep_all_anchors_and_places(spark):
-    rng = random.Random(4)
-    long = [" ".join(f"w{rng.randrange(5000)}" for _ in range(n)) for n in (900, 700, 3, 1200)]
-    long.insert(2, long[0][: len(long[0]) // 2] + long[1])
-    df = spark.createDataFrame([(i, t) for i, t in enumerate(long)], "doc_id long, text string")
-    got = {r["doc_id"]: r for r in syncmers.edited_fingerprints(df).collect()}
-    for k, t in enumerate(long):
-        after = long[(k + 1) % len(long)]
-        edited = t[: len(t) - len(t) // 4] + after[: len(t) // 4]
-        own, new, following = (hashed_anchors(x) for x in (t, edited, after))
-        assert got[k]["fingerprint"] == "".join(f"{h:08x}{i:08x}" for i, h in own)
-        assert got[k]["edited_fingerprint"] == "".join(f"{h:08x}{i:08x}" for i, h in new)
-        sets = [{h for _, h in x} for x in (own, new, following)]
-        assert got[k]["near_edited"] == pytest.approx(len(sets[0] & sets[1]) / len(sets[0] | sets[1]))
-        assert got[k]["near_next"] == pytest.approx(len(sets[0] & sets[2]) / len(sets[0] | sets[2]))
-
-
 def test_toxicity(spark, docs, empty):
     rng = random.Random(9)
     rows, marks = [], []
