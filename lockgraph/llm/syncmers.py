@@ -42,18 +42,26 @@ LONGEST_WORD = 32
 LOW = (1 << 32) - 1
 
 
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of ``value``, worked out once: a bare column would be, again and again, inside a lambda."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def word_hashes(text: Column) -> Column:
     """Hashes of the letters, in order."""
-    squeezed = F.trim(F.regexp_replace(text, r"[\x20\x09-\x0D]+", " "))
-    words = F.when(squeezed == "", F.array().cast("array<string>")).otherwise(F.split(squeezed, " "))
-    spelt = F.flatten(F.transform(words, lambda w: F.when(F.length(w) > LONGEST_WORD, F.split(w, "")).otherwise(F.array(w))))
-    letters = F.when(squeezed.rlike(f"[^ ]{{{LONGEST_WORD + 1}}}"), spelt).otherwise(words)
-    return F.transform(letters, lambda w: F.xxhash64(w))
 
+    def spelt(word: Column) -> Column:
+        return F.when(F.length(word) > LONGEST_WORD, F.split(word, "")).otherwise(F.array(word))
 
-def let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """``body`` of ``value``, worked out once: a bare column would be, again and again, inside a lambda."""
-    return F.element_at(F.transform(F.array(value), body), 1)
+    def letters(squeezed: Column) -> Column:
+        words = F.split(squeezed, " ")
+        return (
+            F.when(squeezed == "", F.array().cast("array<string>"))
+            .when(squeezed.rlike(f"(?:^| )[^ ]{{{LONGEST_WORD + 1}}}"), F.flatten(F.transform(words, spelt))).otherwise(words)
+        )
+
+    squeezed = F.trim(F.regexp_replace(text, r"[\x20\x09-\x0D]+", " "))
+    return F.transform(let(squeezed, letters), lambda w: F.xxhash64(w))
 
 
 def placed_anchors(hashes: Column) -> Column:
@@ -105,9 +113,12 @@ def step_set(prints: Column) -> Column:
         gap = after.bitwiseAND(LOW) - here.bitwiseAND(LOW)
         return F.shiftright(F.xxhash64(F.shiftrightunsigned(here, 32), F.shiftrightunsigned(after, 32), gap), 32).cast("int")
 
-    alone = F.transform(prints, lambda v: F.shiftright(v, 32).cast("int"))
-    steps = F.zip_with(F.slice(prints, 1, F.greatest(F.size(prints) - 1, F.lit(0))), F.slice(prints, 2, F.size(prints)), step)
-    return F.when(F.size(prints) < 2, alone).otherwise(F.array_distinct(steps))
+    def steps(anchors: Column) -> Column:
+        alone = F.transform(anchors, lambda v: F.shiftright(v, 32).cast("int"))
+        pairs = F.zip_with(F.slice(anchors, 1, F.greatest(F.size(anchors) - 1, F.lit(0))), F.slice(anchors, 2, F.size(anchors)), step)
+        return F.when(F.size(anchors) < 2, alone).otherwise(F.array_distinct(pairs))
+
+    return let(prints, steps)
 
 
 def as_text(prints: Column) -> Column:
