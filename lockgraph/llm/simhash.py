@@ -46,7 +46,14 @@ def fingerprint(text: bytes, words_in_shingle: int = SHINGLE_WORDS) -> int:
         if len(words) >= words_in_shingle
         else [b" ".join(words)]
     )
-    hashes = np.array([h(g, SEED) for g in grams], dtype="<u8")
+    return majority_bits(np.array([h(g, SEED) for g in grams], dtype="<u8"))
+
+
+def majority_bits(hashes) -> int:
+    """Bit i is set if it is set in over half of the hashes."""
+    import numpy as np
+
+    hashes = np.ascontiguousarray(hashes, dtype="<u8")
     ones = np.zeros(BITS, dtype=np.int64)
     for at in range(0, len(hashes), 1 << 16):
         part = hashes[at : at + (1 << 16)]
