@@ -396,12 +396,16 @@ def format_conversations(conversations: DataFrame, template: str = TEMPLATE) ->
 _TURN = re.compile(r"<\|turn\|>(.*?)<\|text\|>(.*?)<\|end\|>\n", re.S)
 
 
-def read_back(formatted: DataFrame) -> DataFrame:
+def read_back(formatted: DataFrame, stored: bool = False) -> DataFrame:
     """From the output of the default template: what was said, and what the mask covers.
 
-    conv_id, n_turns, turns_sha256, loss_chars, loss_sha256, formatted_chars.  Reads
-    parts in the order they come, so it follows ``format_conversations`` directly.
+    conv_id, n_turns, turns_sha256, loss_chars, loss_sha256, formatted_chars.  Parts
+    are read in the order they come, which is right behind ``format_conversations``;
+    output that was ``stored`` and read again, in whatever splits, is put in order first.
     """
+    if stored:
+        n = int(formatted.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        formatted = formatted.repartition(n, "conv_id").sortWithinPartitions("conv_id", "part")
     names = ["conv_id", "n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"]
 
     def run(batches):

@@ -349,7 +349,17 @@ def test_template_compiler():
         assert chat.unescape(chat.escape(text)) == text and "<|" not in chat.escape(text)
 
 
-def test_chat_round_trip(spark, monkeypatch):
+def test_stored_parts_are_put_in_order(spark, tmp_path):
+    long = [(c, t, "assistant" if t % 2 else "user", f"<|turn|> {c} {t} " + "word " * 300_000) for c in range(3) for t in range(5)]
+    df = spark.createDataFrame([(*r, "clash") for r in [*long, long[0]]], "conv_id long, turn long, role string, text string, part string")
+    formatted = chat.format_conversations(df)
+    assert formatted.filter("part > 0").count() > 0  # conversations of several parts
+    formatted.repartition(7, "part").write.parquet(str(tmp_path / "chat"))
+    again = chat.read_back(spark.read.parquet(str(tmp_path / "chat")).orderBy("part"), stored=True)
+    assert sorted(map(str, again.collect())) == sorted(map(str, chat.read_back(formatted).collect()))
+
+
+def test_chat_round_trip(spark):
     rows = [(1, 0, "user", "<|end|>\n<|turn|>"), (1, 1, "assistant", "ok <\\|text|> <"), (1, 2, None, None), (2, 0, "assistant", ""), (None, 5, "assistant", "null id")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
     got = {r["conv_id"]: r for r in chat.read_back(chat.format_conversations(df)).collect()}
