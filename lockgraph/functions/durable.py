@@ -45,15 +45,50 @@ def durable(df: DataFrame, name: str = "t", partition_by: list[str] | None = Non
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._durable_path = path  # for discard
+    return out
 
 
-def discard(spark: SparkSession, *tables: DataFrame) -> None:
-    """Delete what ``durable`` wrote for ``tables`` (nothing may read them any more)."""
-    jvm = spark.sparkContext._jvm
-    base = shared_dir(spark).split(":", 1)[-1].lstrip("/")
+def discard(*tables: DataFrame | None) -> None:
+    """Delete what ``durable`` returned; nothing may read it any more.  Other tables are left alone."""
     for table in tables:
-        for f in {f.rsplit("/", 1)[0] for f in table.inputFiles()}:
-            path = jvm.org.apache.hadoop.fs.Path(f)
-            if base in f:
-                path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        path = getattr(table, "_durable_path", None)
+        if path is not None:
+            Folder(table.sparkSession, path).delete()
+
+
+class Folder:
+    """A folder in whatever store Spark keeps its tables in."""
+
+    def __init__(self, spark: SparkSession, path: str):
+        self.spark, self.path = spark, path
+        self._path = spark._jvm.org.apache.hadoop.fs.Path(path)
+        self._store = self._path.getFileSystem(spark._jsc.hadoopConfiguration())
+
+    def names(self) -> list[str]:
+        return sorted(f.getPath().getName() for f in self._store.listStatus(self._path)) if self._store.exists(self._path) else []
+
+    def size(self) -> int:
+        """Bytes of all files below."""
+        return self._store.getContentSummary(self._path).getLength() if self._store.exists(self._path) else 0
+
+    def delete(self) -> None:
+        self._store.delete(self._path, True)
+
+    def write_text(self, name: str, text: str) -> None:
+        """Written under another name and moved, so that no half of it is ever read."""
+        make = self.spark._jvm.org.apache.hadoop.fs.Path
+        draft, final = make(self._path, f"_{name}.{uuid.uuid4().hex}"), make(self._path, name)
+        out = self._store.create(draft, True)
+        out.write(bytearray(text.encode()))
+        out.close()
+        self._store.delete(final, False)
+        self._store.rename(draft, final)
+
+    def read_text(self, name: str) -> str:
+        source = self._store.open(self.spark._jvm.org.apache.hadoop.fs.Path(self._path, name))
+        try:
+            return bytes(source.readAllBytes()).decode()
+        finally:
+            source.close()

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lockgraph.functions.durable import durable, scratch_path
+from lockgraph.functions.ranking import ranked
 from lockgraph.plans.patterns import degrees
 from lockgraph.sources.graphs import GRAPH_SQL, GRAPHS, KINDS, read, symmetric, vertices
 
@@ -240,7 +241,13 @@ register(
     "SELECT l_suppkey, count(*) FILTER (l_returnflag = 'A') AS \"A\", count(*) FILTER (l_returnflag = 'N') AS \"N\", count(*) FILTER (l_returnflag = 'R') AS \"R\" FROM lineitem GROUP BY l_suppkey",
 )
 register("q_max_degree_vertex", lambda s, d: QUERIES["q_degree"](s, d).agg(F.max(F.struct("deg", "id")).alias("m")).select("m.deg", "m.id"), f"SELECT deg, id FROM {_DEG} ORDER BY deg DESC, id DESC LIMIT 1")
-register("q_approx_vertices", lambda s, d: _ends(GRAPHS["doc_line"](s, d)).agg(F.approx_count_distinct("id", 0.02).alias("vertices")))
+def _approximate(s: SparkSession, d: str) -> DataFrame:
+    """Vertices counted, and whether the sketch is within a twentieth of that."""
+    both = _ends(GRAPHS["doc_line"](s, d)).agg(F.count_distinct("id").alias("vertices"), F.approx_count_distinct("id", 0.02).alias("about"))
+    return both.select("vertices", (F.abs(F.col("about") - F.col("vertices")) * 20 <= F.col("vertices")).alias("close"))
+
+
+register("q_approx_vertices", _approximate, f"SELECT count(*) AS vertices, true AS close FROM {_DEG}")
 register(
     "q_density", lambda s, d: GRAPHS["user_flow"](s, d).agg(count_rows().alias("e"), F.count_distinct("src").alias("v")).select((F.col("e") * 1000000 / (F.col("v") * (F.col("v") - 1))).cast("long").alias("density_ppm")),
     f"SELECT floor(count(*) * 1000000 / (count(DISTINCT src) * (count(DISTINCT src) - 1)))::BIGINT AS density_ppm FROM ({UF})",
@@ -285,11 +292,34 @@ def _w():
     return Window.partitionBy(F.col("id") % 4).orderBy(F.desc("deg"), "id")
 
 
+def _placed(s: SparkSession, d: str) -> DataFrame:
+    """Vertices with their place by (degree descending, id): a global order without a global window."""
+    return durable(ranked(_deg(s, d).select("id", "deg"), F.desc("deg"), "id")[0], "placed")
+
+
+def _degree_rank(s: SparkSession, d: str) -> DataFrame:
+    """rank, dense_rank and row_number over all vertices; only the distinct degrees are numbered by a window."""
+    placed = _placed(s, d)
+    degs = placed.groupBy("deg").agg((F.min("pos") + 1).alias("rk"))
+    dense, _ = ranked(degs, F.desc("deg"), name="dr")
+    return placed.join(dense.withColumn("dr", F.col("dr") + 1), "deg").select("id", "rk", "dr", (F.col("pos") + 1).alias("rn"))
+
+
+def _ntile(s: SparkSession, d: str, tiles: int = 3) -> DataFrame:
+    """Tiles of equal size, the first ones larger by one where the rows do not divide."""
+    placed = _placed(s, d)
+    n = placed.agg(F.count(F.lit(1)).alias("n"))  # one row
+    size, more = F.expr(f"n div {tiles}"), F.col("n") % tiles
+    early = F.expr(f"pos div (n div {tiles} + 1)")
+    late = F.when(size > 0, more + F.floor((F.col("pos") - more * (size + 1)) / size)).otherwise(early)
+    return placed.crossJoin(F.broadcast(n)).select("id", (F.when(F.col("pos") < more * (size + 1), early).otherwise(late) + 1).cast("long").alias("tile"))
+
+
 register(
-    "q_degree_rank", lambda s, d: _deg(s, d).select("id", F.rank().over(Window.partitionBy(F.col("id") % 4).orderBy(F.desc("deg"))).cast("long").alias("rk"), F.dense_rank().over(Window.partitionBy(F.col("id") % 4).orderBy(F.desc("deg"))).cast("long").alias("dr"), F.row_number().over(_w()).cast("long").alias("rn")),
-    f"SELECT id, rank() OVER (PARTITION BY id % 4 ORDER BY deg DESC) AS rk, dense_rank() OVER (PARTITION BY id % 4 ORDER BY deg DESC) AS dr, row_number() OVER (PARTITION BY id % 4 ORDER BY deg DESC, id) AS rn FROM {_RANKED}",
+    "q_degree_rank", _degree_rank,
+    f"SELECT id, rank() OVER (ORDER BY deg DESC) AS rk, dense_rank() OVER (ORDER BY deg DESC) AS dr, row_number() OVER (ORDER BY deg DESC, id) AS rn FROM {_RANKED}",
 )
-register("q_ntile_blocks", lambda s, d: _deg(s, d).select("id", F.ntile(3).over(_w()).cast("long").alias("tile")), f"SELECT id, ntile(3) OVER (PARTITION BY id % 4 ORDER BY deg DESC, id) AS tile FROM {_RANKED}")
+register("q_ntile_blocks", _ntile, f"SELECT id, ntile(3) OVER (ORDER BY deg DESC, id) AS tile FROM {_RANKED}")
 register("q_chain_edges", g("event_chain"), GRAPH_SQL["event_chain"])
 register(
     "q_prefix_weights", lambda s, d: GRAPHS["user_flow"](s, d).select("src", "dst", F.sum("weight").over(Window.partitionBy("src").orderBy("dst").rowsBetween(Window.unboundedPreceding, 0)).alias("upto")),
@@ -419,3 +449,134 @@ register(
       s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
       SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S.%f') AS start, count(*) AS n FROM s GROUP BY user_id, k""",
 )
+
+
+# ---- schedules on blocks of suppliers, in SQL windows: one row per block
+_COSTS_SQL = "SELECT l_suppkey AS block, count(*) AS io, sum(l_quantity)::BIGINT // 25 AS cpu FROM lineitem GROUP BY 1"
+
+
+def _block_costs(s: SparkSession, d: str):
+    from lockgraph.plans.schedule import BlockCost
+
+    rows = read(s, d, "lineitem", "l_suppkey", "l_quantity").groupBy("l_suppkey").agg(count_rows().alias("io"), F.sum("l_quantity").cast("long").alias("q")).orderBy("l_suppkey").collect()
+    return [BlockCost(r[0], r[1], r[2] // 25, r[1]) for r in rows]
+
+
+def _feasible(s: SparkSession, d: str) -> DataFrame:
+    """Can each block and its successor be in memory together, under budgets around the largest such pair?"""
+    from lockgraph.plans.schedule import feasible
+
+    blocks = _block_costs(s, d)
+    most = max((int(a.mem + b.mem) for a, b in zip(blocks, blocks[1:], strict=False)), default=0)
+    return s.createDataFrame([(m, feasible(blocks, m)) for m in (most - 1, most, 2 * most)], "budget long, fits boolean")
+
+
+register(
+    "q_schedule_feasible", _feasible,
+    f"""WITH c AS ({_COSTS_SQL}), p AS (SELECT max(pair) AS most FROM (SELECT io + lead(io) OVER (ORDER BY block) AS pair FROM c))
+      SELECT budget::BIGINT AS budget, budget >= most AS fits FROM (SELECT most, unnest([most - 1, most, 2 * most]) AS budget FROM p)""",
+)
+
+
+def _classes(s: SparkSession, d: str) -> DataFrame:
+    """Rounds of a hundred suppliers each: bound by computing or by loading?"""
+    from lockgraph.plans.schedule import classify_round
+
+    rounds: dict[int, list] = {}
+    for b in _block_costs(s, d):
+        rounds.setdefault(b.block // 100, []).append(b)
+    return s.createDataFrame([(r, classify_round(found)) for r, found in rounds.items()], "round long, bound string")
+
+
+register(
+    "q_round_class", _classes,
+    f"SELECT block // 100 AS round, CASE WHEN sum(cpu) > sum(io) THEN 'cpu' ELSE 'io' END AS bound FROM ({_COSTS_SQL}) GROUP BY 1",
+)
+
+
+def _sliding(s: SparkSession, d: str) -> DataFrame:
+    per = read(s, d, "events", "ts").groupBy(F.window("ts", "1 hour", "30 minutes").alias("w")).agg(count_rows().alias("n"))
+    return per.select(F.date_format("w.start", "yyyy-MM-dd HH:mm").alias("start"), "n")
+
+
+register(
+    "q_sliding_edges", _sliding,
+    """SELECT strftime(start, '%Y-%m-%d %H:%M') AS start, count(*) AS n FROM (
+        SELECT time_bucket(INTERVAL 30 MINUTE, ts) - INTERVAL (k * 30) MINUTE AS start FROM events, (VALUES (0), (1)) t(k)) GROUP BY 1""",
+)
+
+
+def _top_components(s: SparkSession, d: str) -> DataFrame:
+    from lockgraph.plans.components import component_labels
+
+    sizes = component_labels(GRAPHS["doc_line"](s, d)).groupBy("component").agg(count_rows().alias("size"))
+    return sizes.orderBy(F.desc("size"), "component").limit(10)
+
+
+def _wcc_of(graph: str) -> str:
+    from lockgraph.queries_graph import wcc_sql
+
+    return wcc_sql(GRAPH_SQL[graph])
+
+
+register("q_topk_components", _top_components, f"SELECT component, count(*) AS size FROM ({_wcc_of('doc_line')}) GROUP BY component ORDER BY size DESC, component LIMIT 10")
+
+
+def _pandas_scaled(s: SparkSession, d: str) -> DataFrame:
+    """A pandas function over whole columns."""
+    tripled = F.pandas_udf(lambda x: x * 3, "long", F.PandasUDFType.SCALAR)
+
+    return GRAPHS["nation_trade"](s, d).select("src", "dst", tripled("weight").alias("thrice"))
+
+
+register("q_pandas_udf_scale", _pandas_scaled, f"SELECT src, dst, weight * 3 AS thrice FROM ({NT})")
+
+
+def _grouped_roots(s: SparkSession, d: str) -> DataFrame:
+    """Components of the stars of hosts, each worked out by the block kernel in a group of its own hash."""
+    from lockgraph.plans.fixpoint import local_roots
+    from lockgraph.plans.partition import one_d_cut
+
+    return local_roots(one_d_cut(GRAPHS["page_host"](s, d), 8)).select("id", F.col("root").alias("component"))
+
+
+register("q_grouped_map_wcc", _grouped_roots, _wcc_of("page_host"))
+
+
+def _cogrouped(s: SparkSession, d: str) -> DataFrame:
+    """A state and its updates per block, met in a cogrouped map: vertices with the least of both values."""
+    import pandas as pd
+
+    def lower(key: tuple, state: pd.DataFrame, news: pd.DataFrame) -> pd.DataFrame:
+        both = pd.concat([state, news])
+        return both.groupby("id", as_index=False)["value"].min()
+
+    def values(graph: str) -> DataFrame:
+        least = GRAPHS[graph](s, d).groupBy(F.col("src").alias("id")).agg(F.min("dst").alias("value"))
+        return least.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(16)))
+
+    state, news = values("order_part_r30"), values("order_part_r40").withColumn("value", F.col("value") - 1)
+    return state.groupBy("block").cogroup(news.groupBy("block")).applyInPandas(lower, "id long, value long")
+
+
+register(
+    "q_cogroup_delta", _cogrouped,
+    f"""SELECT id, min(value) AS value FROM (SELECT src AS id, min(dst) AS value FROM ({GRAPH_SQL['order_part_r30']}) GROUP BY src
+        UNION ALL SELECT src, min(dst) - 1 FROM ({GRAPH_SQL['order_part_r40']}) GROUP BY src) GROUP BY id""",
+)
+
+
+def _table_function(s: SparkSession, d: str) -> DataFrame:
+    """Adjacency texts expanded to neighbours by a table function."""
+
+    @F.udtf(returnType="n: bigint")
+    class Neighbours:
+        def eval(self, listed: str):
+            for n in listed.split(","):
+                yield (int(n),)
+
+    lists = QUERIES["q_adjacency_array"](s, d)
+    return lists.lateralJoin(Neighbours(F.col("out").outer())).select("src", F.col("n").alias("dst"))
+
+
+register("q_udtf_neighbours", _table_function, PL)

@@ -1,37 +1,42 @@
 """Vertex colouring by priority rounds, and speculative colouring with repairs.
 
 In the priority form a vertex is coloured once all neighbours of higher
-priority (degree descending, id ascending) are; it takes the smallest colour
-free among them.  The outcome is that of the sequential greedy method in that
-order, so it is the same for any partitioning.
+priority are; it takes the smallest colour free among them.  Priority is the
+degree, then a hash of the id: ids in order would make a path wait for its
+neighbours one by one, hashes make the longest wait logarithmic.  The outcome is
+that of the sequential greedy method in that order, so it is the same for any
+partitioning.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import itertools
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lockgraph.functions.durable import durable
+from lockgraph.functions.durable import discard, durable
 from lockgraph.plans.paths import Relaxations
-from lockgraph.sources.graphs import symmetric
+from lockgraph.sources.graphs import hash_number, symmetric
 
 
-def _free(taken: str) -> F.Column:
+def smallest_gap(taken: Column | str) -> Column:
     """Smallest non-negative integer that is not in the array ``taken``."""
     return F.array_min(F.array_except(F.sequence(F.lit(0), F.size(taken)), taken))
 
 
 def oriented(edges: DataFrame) -> DataFrame:
     """(src, dst): dst waits for src, which has the higher priority."""
-    both = symmetric(edges.select("src", "dst"))
-    degrees = both.groupBy("src").agg(F.count(F.lit(1)).alias("deg"))
-    own = both.join(degrees, "src").join(degrees.select(F.col("src").alias("dst"), F.col("deg").alias("other")), "dst")
-    return own.filter((F.col("deg") > F.col("other")) | ((F.col("deg") == F.col("other")) & (F.col("src") < F.col("dst")))).select("src", "dst")
+    both = symmetric(edges.select("src", "dst")).filter("src <> dst")
+    rank = lambda side: F.struct(F.col(f"{side}_deg"), -hash_number(F.col(side).cast("string")), -F.col(side))
+    degrees = both.groupBy("src").agg(F.count(F.lit(1)).alias("src_deg"))
+    own = both.join(degrees, "src").join(degrees.select(F.col("src").alias("dst"), F.col("src_deg").alias("dst_deg")), "dst")
+    return own.filter(rank("src") > rank("dst")).select("src", "dst")
 
 
-def color(edges: DataFrame, trace: Relaxations | None = None) -> DataFrame:
+def color(edges: DataFrame, trace: Relaxations | None = None, waits: DataFrame | None = None) -> DataFrame:
     """(id, color).  Colours travel along oriented edges once, when they are fixed."""
-    waits = durable(oriented(edges), "oriented")
+    waits = durable(oriented(edges) if waits is None else waits, "oriented")
     ids = waits.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
     needs = waits.groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("need"))
     state = durable(
@@ -43,37 +48,58 @@ def color(edges: DataFrame, trace: Relaxations | None = None) -> DataFrame:
     )
     while True:
         ready = F.col("color").isNull() & (F.col("need") == 0)
-        state = durable(
-            state.withColumn("fresh", ready).withColumn("color", F.when(ready, _free("taken")).otherwise(F.col("color"))), "colors"
+        nxt = durable(
+            state.withColumn("fresh", ready).withColumn("color", F.when(ready, smallest_gap("taken")).otherwise(F.col("color"))), "colors"
         )
-        fresh = state.filter("fresh").select(F.col("id").alias("src"), "color")
+        discard(state)
+        fresh = nxt.filter("fresh").select(F.col("id").alias("src"), "color")
         count = fresh.count()
         if not count:
-            return state.select("id", "color")
+            discard(waits)
+            return nxt.select("id", "color")
         if trace is not None:
             trace.improved.append(count)
         told = waits.join(fresh, "src").groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("n"), F.collect_set("color").alias("more"))
-        state = state.join(told, "id", "left").select(
+        state = nxt.join(told, "id", "left").select(
             "id", (F.col("need") - F.coalesce("n", F.lit(0))).alias("need"),
             F.when(F.col("more").isNull(), F.col("taken")).otherwise(F.array_union("taken", "more")).alias("taken"), "color", "fresh",
         )
 
 
-def color_speculative(edges: DataFrame, trace: Relaxations | None = None) -> DataFrame:
-    """(id, color): all uncoloured vertices guess at once; of two equal neighbours the larger id guesses again."""
-    both = durable(symmetric(edges.select("src", "dst")), "both_ways")
+def color_speculative(edges: DataFrame, trace: Relaxations | None = None, seed: int = 42) -> DataFrame:
+    """(id, color): all vertices guess at once; of two equal neighbours the one with the larger draw of the round guesses again.
+
+    A loser draws among the smallest free colours, as many as it lost to and one
+    more, so that losers beside each other come apart; no colour is over the degree.
+    """
+    both = durable(symmetric(edges.select("src", "dst")).filter("src <> dst"), "both_ways")
     state = durable(both.select(F.col("src").alias("id")).distinct().select("id", F.lit(0).alias("color")), "colors")
-    while True:
+
+    def drawn(i: int, column: str) -> Column:
+        return F.struct(hash_number(F.concat_ws("|", F.lit(str(seed + i)), F.col(column).cast("string"))), F.col(column))
+
+    for i in itertools.count():
         mine = both.join(state.select(F.col("id").alias("src"), F.col("color").alias("own")), "src").join(state.select(F.col("id").alias("dst"), F.col("color").alias("other")), "dst")
-        clash = mine.groupBy(F.col("src").alias("id")).agg(
-            F.count_if((F.col("own") == F.col("other")) & (F.col("dst") < F.col("src"))).alias("clashes"), F.collect_set("other").alias("taken")
-        )
-        # Losers spread over the free colours by id, else neighbours would guess alike for ever.
+        lost = (F.col("own") == F.col("other")) & (drawn(i, "dst") < drawn(i, "src"))
+        clash = mine.groupBy(F.col("src").alias("id")).agg(F.count_if(lost).alias("clashes"), F.collect_set("other").alias("taken"), F.count(F.lit(1)).alias("deg"))
         losers = durable(clash.filter("clashes > 0"), "losers")
         count = losers.count()
         if trace is not None:
             trace.improved.append(count)
         if not count:
+            discard(both, losers)
             return state
-        again = losers.select("id", _free("taken").alias("guess"))
-        state = durable(state.join(again, "id", "left").select("id", F.coalesce("guess", "color").alias("color")), "colors")
+        free = F.array_except(F.sequence(F.lit(0).cast("int"), F.col("deg").cast("int")), F.col("taken"))
+        among = F.least(F.size(free), F.col("clashes") + 1)
+        pick = (hash_number(F.concat_ws("|", F.lit(f"guess{seed + i}"), F.col("id").cast("string"))) % among + 1).cast("int")
+        again = losers.select("id", F.element_at(F.array_sort(free), pick).alias("guess"))
+        nxt = durable(state.join(again, "id", "left").select("id", F.coalesce("guess", "color").alias("color")), "colors")
+        discard(state, losers)
+        state = nxt
+
+
+def color_by_blocks(edges: DataFrame, n: int, **flags) -> DataFrame:
+    """(id, color): the same colours block by block; a vertex lies with all that it waits for."""
+    from lockgraph.plans import fixpoint, partition
+
+    return fixpoint.run_blocks(fixpoint.Coloring(), partition.one_d_cut(oriented(edges), n), **flags)

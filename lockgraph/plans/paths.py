@@ -97,17 +97,43 @@ def chosen_sources(ids: DataFrame, k: int, seed: int = 42) -> DataFrame:
 
 
 def route(edges: DataFrame, source: int, target: int) -> DataFrame:
-    """(step, id, dist) of a shortest path; the walk back takes one row per step of the path."""
+    """(step, id, dist) of a shortest path, the one over the smallest predecessors.
+
+    Predecessor pointers are doubled: each round the known part of the way back
+    is led on by jumps twice as long, so a path of n steps takes log n rounds.
+    """
     spark = edges.sparkSession
     reached = durable(sssp(edges, spark.createDataFrame([(source,)], "id long")), "reached")
-    path, at = [], target
-    while at is not None:
-        row = reached.filter(F.col("id") == at).select("dist", "pred").first()
-        if row is None:
-            return spark.createDataFrame([], "step int, id long, dist long")
-        path.append((at, row["dist"]))
-        at = row["pred"]
-    return spark.createDataFrame([(i, v, d) for i, (v, d) in enumerate(reversed(path))], "step int, id long, dist long")
+    jump = reached.filter("pred IS NOT NULL").select("id", F.col("pred").alias("to"))
+    way = reached.filter(F.col("id") == target).select("id", F.lit(0).cast("long").alias("back"))
+    length = 1
+    while True:
+        further = durable(way.join(jump, "id").select(F.col("to").alias("id"), (F.col("back") + length).alias("back")), "way")
+        if not further.limit(1).count():
+            break
+        way = way.unionByName(further)
+        jump = durable(jump.join(jump.select(F.col("id").alias("to"), F.col("to").alias("then")), "to").select("id", F.col("then").alias("to")), "jumps")
+        length *= 2
+    whole = way.agg(F.max("back").alias("most"))  # one row
+    steps = way.crossJoin(F.broadcast(whole)).select((F.col("most") - F.col("back")).cast("int").alias("step"), "id")
+    return steps.join(reached.select("id", "dist"), "id").select("step", "id", "dist")
+
+
+def mean_distance(edges: DataFrame, samples: int = 10, seed: int = 42) -> DataFrame:
+    """(pairs, hops, mean): hops from ``samples`` chosen sources to all that they reach, themselves left out."""
+    ids = edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
+    reached = sssp(edges.select("src", "dst", F.lit(1).cast("long").alias("weight")), chosen_sources(ids, samples, seed)).filter("dist > 0")
+    total = reached.agg(F.count(F.lit(1)).alias("pairs"), F.coalesce(F.sum("dist"), F.lit(0)).alias("hops"))
+    return total.select("pairs", "hops", F.round(F.col("hops") / F.col("pairs"), 6).alias("mean"))
+
+
+def bfs_sample(edges: DataFrame, source: int | DataFrame, most: int) -> DataFrame:
+    """(src, dst): the edges among the first ``most`` vertices that a search from ``source`` meets, smaller ids first in a level."""
+    from lockgraph.functions.ranking import ranked
+
+    placed, _ = ranked(bfs(edges.select("src", "dst"), source), "dist", "id")
+    kept = durable(placed.filter(F.col("pos") < most).select("id"), "sampled")
+    return edges.select("src", "dst").join(kept.withColumnRenamed("id", "src"), "src", "left_semi").join(kept.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst")
 
 
 def all_pairs(edges: DataFrame) -> DataFrame:

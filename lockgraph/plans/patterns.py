@@ -98,12 +98,17 @@ def simulate(edges: DataFrame, labels: DataFrame, pattern_labels: dict[str, str]
 
 
 def neighbour_overlap(edges: DataFrame) -> DataFrame:
-    """(src, dst, common, jaccard) of linked pairs, from sorted adjacency arrays."""
-    both = symmetric(edges.select("src", "dst"))
-    lists = durable(both.groupBy(F.col("src").alias("id")).agg(F.collect_set("dst").alias("out")), "lists")
-    pairs = both.filter("src < dst").join(lists.select(F.col("id").alias("src"), F.col("out").alias("a")), "src").join(lists.select(F.col("id").alias("dst"), F.col("out").alias("b")), "dst")
-    common = F.size(F.array_intersect("a", "b")).cast("long")
-    return pairs.select("src", "dst", common.alias("common"), F.round(common / F.size(F.array_union("a", "b")), 6).alias("jaccard"))
+    """(src, dst, common, jaccard) of linked pairs: a common neighbour closes a triangle over the pair.
+
+    Triangles fan out from their ends of low degree, so no list of a hub's neighbours is ever held.
+    """
+    both = durable(symmetric(edges.select("src", "dst")).filter("src <> dst"), "both_ways")
+    deg = degrees(both)
+    sides = F.explode(F.array(F.struct("a", "b"), F.struct("a", F.col("c").alias("b")), F.struct(F.col("b").alias("a"), F.col("c").alias("b"))))
+    common = triangles(both).select(sides.alias("p")).groupBy(F.col("p.a").alias("src"), F.col("p.b").alias("dst")).agg(F.count(F.lit(1)).alias("n"))
+    pairs = both.filter("src < dst").join(common, ["src", "dst"], "left").withColumn("common", F.coalesce("n", F.lit(0)))
+    ends = pairs.join(deg.select(F.col("id").alias("src"), F.col("deg").alias("d1")), "src").join(deg.select(F.col("id").alias("dst"), F.col("deg").alias("d2")), "dst")
+    return ends.select("src", "dst", "common", F.round(F.col("common") / (F.col("d1") + F.col("d2") - F.col("common")), 6).alias("jaccard"))
 
 
 def isolated(all_ids: DataFrame, edges: DataFrame) -> DataFrame:

@@ -44,16 +44,15 @@ for _g in ("order_part_r40", "order_part_r30", "doc_line", "page_link", "page_ho
 
 for _g in ("order_part_r40", "doc_line", "page_link"):
     register(f"q_wcc_minlabel_{_g}", lambda s, d, g=_g: baselines.min_label_wcc(GRAPHS[g](s, d)), wcc_sql(GRAPH_SQL[_g]))
-register("q_wcc_vc", lambda s, d: baselines.min_label_wcc(GRAPHS["turn_chain"](s, d), on_demand=False), wcc_sql(GRAPH_SQL["turn_chain"]))
-register("q_wcc_ec", lambda s, d: baselines.edge_centric_wcc(GRAPHS["page_link"](s, d), 2, 2), wcc_sql(GRAPH_SQL["page_link"]))
 
-
-def _blocks(cut: str, edges: DataFrame, n: int = 8) -> DataFrame:
+def _blocks(cut: str, edges: DataFrame, least: int = 8) -> DataFrame:
+    """Blocks under the byte budget of a block, ``least`` of them at least."""
+    count = edges.count()
+    n = fixpoint.block_count(count, least=least)
     if cut == "grid":
         return partition.grid_cut(edges, n // 2, 2)
     if cut == "branch":
-        count = edges.count()
-        return partition.merge_small(partition.branch_decompose(edges, max(1, count // n)), max(2, count // n))
+        return partition.speculative_partition(edges, max(2, count // n), passes=0)
     return {"edge": partition.edge_cut, "one_d": partition.one_d_cut, "degree": partition.degree_cut}[cut](edges, n)
 
 
@@ -67,6 +66,7 @@ register("q_wcc_blocks_branch", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d
 register("q_wcc_blocks_persist", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", persist_updates=True), wcc_sql(GRAPH_SQL["page_link"]))
 register("q_wcc_blocks_concurrent", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", concurrent=2), wcc_sql(GRAPH_SQL["page_link"]))
 register("q_wcc_blocks_grouped", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", groups={b: b // 2 for b in range(8)}), wcc_sql(GRAPH_SQL["page_link"]))
+register("q_wcc_blocks_prefetch", lambda s, d: wcc_blocks(GRAPHS["page_link"](s, d), "edge", prefetch=True, memory_budget=8192), wcc_sql(GRAPH_SQL["page_link"]))
 
 
 def wcc_isolated(s: SparkSession, d: str) -> DataFrame:
@@ -151,16 +151,6 @@ def _sssp_blocks(s: SparkSession, d: str, cut: str, one_hop: bool = False) -> Da
 for _c in ("edge", "grid"):
     register(f"q_sssp_blocks_{_c}", lambda s, d, c=_c: _sssp_blocks(s, d, c), ORACLE_SQL["q_sssp_user_flow"])
 register("q_sssp_hybrid", lambda s, d: _sssp_blocks(s, d, "edge", True), ORACLE_SQL["q_sssp_user_flow"])
-register(
-    "q_sssp_vc", lambda s, d: baselines.sssp_vertex_centric(_trade(s, d), _NATION0),
-    f"SELECT id, dist FROM ({ORACLE_SQL['q_sssp_nation']})",
-)
-register(
-    "q_sssp_ec", lambda s, d: baselines.edge_centric_sssp(_trade(s, d), _NATION0, 2, 2),
-    f"SELECT id, dist FROM ({ORACLE_SQL['q_sssp_nation']})",
-)
-
-
 def _ten(s: SparkSession, d: str) -> DataFrame:
     edges = GRAPHS["user_flow"](s, d)
     return paths.sssp(edges, paths.chosen_sources(vertices(edges), 10)).select(_D)
@@ -188,10 +178,17 @@ register(
 
 
 def _route(s: SparkSession, d: str) -> DataFrame:
-    return paths.route(_trade(s, d), _NATION0, _NATION0 + 24).agg(F.max("dist").alias("dist"))
+    return paths.route(_trade(s, d), _NATION0, _NATION0 + 24)
 
 
-register("q_route_nation", _route, f"SELECT dist FROM ({ORACLE_SQL['q_sssp_nation']}) WHERE id = {_NATION0 + 24}")
+register(
+    "q_route_nation", _route,
+    f"""WITH RECURSIVE e AS MATERIALIZED ({_TRADE_SYM}), p AS MATERIALIZED (SELECT id, dist FROM ({ORACLE_SQL['q_sssp_nation']})),
+      before AS MATERIALIZED (SELECT b.id, min(a.id) AS pred FROM p b JOIN e ON e.dst = b.id JOIN p a ON a.id = e.src AND a.dist + e.weight = b.dist
+        WHERE b.id <> {_NATION0} GROUP BY b.id),
+      r(id, back) AS (SELECT {_NATION0 + 24}, 0 UNION ALL SELECT pred, back + 1 FROM r JOIN before USING (id))
+      SELECT ((SELECT max(back) FROM r) - back)::INT AS step, id, dist FROM r JOIN p USING (id)""",
+)
 register(
     "q_apsp_nation", lambda s, d: paths.all_pairs(_trade(s, d)).select(F.col("src").alias("source"), F.col("dst").alias("id"), "dist"),
     sssp_sql(_TRADE_SYM, "SELECT DISTINCT src AS id FROM e"),
@@ -247,61 +244,79 @@ register(
     "q_pagerank_personal", lambda s, d: _rounded(rank.pagerank_double(GRAPHS["user_flow"](s, d), personal=_user1(s, d))),
     pagerank_double_sql(GRAPH_SQL["user_flow"], "CASE WHEN id = (SELECT min(src) FROM g) THEN 1.0 ELSE 0.0 END"),
 )
-register("q_pagerank_push", lambda s, d: rank.pagerank_push(GRAPHS["page_link"](s, d)))
+_PUSHED = f"SELECT id, round(rank_ppm / 100.0)::BIGINT AS rank_myriad FROM ({pagerank_double_sql(GRAPH_SQL['page_link'])})"
+register(
+    "q_pagerank_push",
+    lambda s, d: rank.pagerank_push(GRAPHS["page_link"](s, d), least=1e-9).select("id", F.round(F.round(F.col("rank") * 1e6).cast("long") / 100.0).cast("long").alias("rank_myriad")),
+    _PUSHED,
+)
 
 # ---- colouring
 
 
 def color_sql(edges: str) -> str:
+    """Greedy in order of (degree, hash, id), worked off in layers: a vertex follows when all before it are coloured."""
     return f"""WITH RECURSIVE g AS MATERIALIZED ({edges}),
       e AS MATERIALIZED (SELECT src, dst FROM g WHERE src <> dst UNION SELECT dst, src FROM g WHERE src <> dst),
-      o AS MATERIALIZED (SELECT src AS id, row_number() OVER (ORDER BY count(*) DESC, src) AS k FROM e GROUP BY src),
-      w AS MATERIALIZED (SELECT a.k, list(b.k) AS higher FROM e JOIN o a ON a.id = e.src JOIN o b ON b.id = e.dst WHERE b.k < a.k GROUP BY a.k),
-      c(k, used) AS (
-        SELECT 0::BIGINT, []::INT[]
-        UNION ALL
-        SELECT c.k + 1, list_append(c.used, (SELECT min(x)::INT FROM range(0, 100000) t(x)
-            WHERE x <= coalesce(len(w.higher), 0) AND NOT list_contains(coalesce(list_transform(w.higher, lambda h: c.used[h]), []), x::INT)))
-        FROM c LEFT JOIN w ON w.k = c.k + 1 WHERE c.k < (SELECT count(*) FROM o))
-      SELECT o.id, (last.used)[o.k] AS color FROM o, (SELECT used FROM c ORDER BY k DESC LIMIT 1) AS last"""
+      o AS MATERIALIZED (SELECT src AS id, row_number() OVER (ORDER BY count(*) DESC, ('0x' || substr(md5(src::VARCHAR), 1, 8))::BIGINT, src) AS k FROM e GROUP BY src),
+      w AS MATERIALIZED (SELECT e.src AS id, e.dst AS higher FROM e JOIN o a ON a.id = e.src JOIN o b ON b.id = e.dst WHERE b.k < a.k),
+      need AS MATERIALIZED (SELECT id, count(*) AS n FROM w GROUP BY id),
+      c(id, color) USING KEY (id) AS (
+        SELECT id, 0::INT FROM o WHERE id NOT IN (SELECT id FROM w)
+        UNION
+        SELECT t.id, list_min(list_filter(range(0, len(t.taken) + 1), lambda x: NOT list_contains(t.taken, x::INT)))::INT
+        FROM (SELECT w.id, list(DISTINCT r.color) AS taken, count(*) AS n FROM (SELECT DISTINCT w.id FROM c JOIN w ON w.higher = c.id) x
+                JOIN w ON w.id = x.id JOIN recurring.c r ON r.id = w.higher GROUP BY w.id) t JOIN need ON need.id = t.id AND need.n = t.n)
+      SELECT id, color FROM c"""
 
 
-register("q_color_user_flow", lambda s, d: coloring.color(GRAPHS["user_flow"](s, d)), color_sql(GRAPH_SQL["user_flow"]))
-register("q_color_page_link", lambda s, d: coloring.color(GRAPHS["page_link"](s, d)), color_sql(GRAPH_SQL["page_link"]))
-register("q_color_order_part_r40", lambda s, d: coloring.color(GRAPHS["order_part_r40"](s, d)))
+for _g in ("user_flow", "page_link", "order_part_r40"):
+    register(f"q_color_{_g}", lambda s, d, g=_g: coloring.color(GRAPHS[g](s, d)), color_sql(GRAPH_SQL[_g]))
 
 
 def _conflicts(s: SparkSession, d: str) -> DataFrame:
-    edges = GRAPHS["user_flow"](s, d)
-    c = coloring.color_speculative(edges)
-    own = symmetric(edges.select("src", "dst")).join(c.select(F.col("id").alias("src"), F.col("color").alias("a")), "src").join(c.select(F.col("id").alias("dst"), F.col("color").alias("b")), "dst")
-    return own.agg(F.count_if(F.col("a") == F.col("b")).alias("conflicts"))
+    """Of speculative colours: vertices, edges, edges with equal ends, vertices whose colour is over their degree."""
+    both = durable(symmetric(GRAPHS["user_flow"](s, d).select("src", "dst")), "both_ways")
+    c = durable(coloring.color_speculative(both), "guessed")
+    own = both.join(c.select(F.col("id").alias("src"), F.col("color").alias("a")), "src").join(c.select(F.col("id").alias("dst"), F.col("color").alias("b")), "dst")
+    per = own.groupBy("src").agg(F.count(F.lit(1)).alias("deg"), F.count_if(F.col("a") == F.col("b")).alias("same"), F.first("a").alias("a"))
+    return per.agg(
+        F.count(F.lit(1)).alias("vertices"), F.sum("deg").alias("ends"), F.sum("same").alias("conflicts"), F.count_if(F.col("a") > F.col("deg")).alias("over")
+    )
 
 
-register("q_color_conflicts", _conflicts, "SELECT 0::BIGINT AS conflicts")
+_BOTH = "(SELECT src, dst FROM ({0}) WHERE src <> dst UNION SELECT dst, src FROM ({0}) WHERE src <> dst)"
+register(
+    "q_color_conflicts", _conflicts,
+    f"SELECT count(DISTINCT src) AS vertices, count(*) AS ends, 0::BIGINT AS conflicts, 0::BIGINT AS over FROM {_BOTH.format(GRAPH_SQL['user_flow'])}",
+)
 
 
 def _bound(s: SparkSession, d: str) -> DataFrame:
-    edges = GRAPHS["user_flow"](s, d)
-    most = patterns.degrees(symmetric(edges.select("src", "dst"))).agg(F.max("deg").alias("d"))
-    return coloring.color_speculative(edges).agg(F.max("color").alias("c")).crossJoin(most).select((F.col("c") <= F.col("d")).alias("within"))
+    """The highest degree, and whether no speculative colour is over it."""
+    edges = GRAPHS["page_link"](s, d)
+    most = patterns.degrees(symmetric(edges.select("src", "dst"))).agg(F.max("deg").alias("most"))
+    # two one-row tables
+    return coloring.color_speculative(edges).agg(F.max("color").alias("c")).crossJoin(most).select("most", (F.col("c") <= F.col("most")).alias("within"))
 
 
-register("q_color_bound", _bound, "SELECT true AS within")
+register("q_color_bound", _bound, f"SELECT max(n) AS most, true AS within FROM (SELECT count(*) AS n FROM {_BOTH.format(GRAPH_SQL['page_link'])} GROUP BY src)")
 
 # ---- forests
 
 
 def msf_sql(edges: str) -> str:
-    """An edge stays unless lighter edges join its ends: min-max closure by squaring."""
-    square = "\n".join(
-        f", m{i} AS MATERIALIZED (SELECT a, b, min(k) AS k FROM (SELECT a, b, k FROM m{i - 1} UNION ALL SELECT x.a, y.b, greatest(x.k, y.k) FROM m{i - 1} x JOIN m{i - 1} y ON x.b = y.a) GROUP BY a, b)"
-        for i in range(1, 6)
-    )
-    return f"""WITH g AS MATERIALIZED (SELECT least(src, dst) AS src, greatest(src, dst) AS dst, min(weight) AS weight FROM ({edges}) WHERE src <> dst GROUP BY 1, 2),
-      r AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY weight, src, dst) AS k FROM g),
-      m0 AS MATERIALIZED (SELECT src AS a, dst AS b, k FROM r UNION ALL SELECT dst, src, k FROM r){square}
-      SELECT r.src, r.dst, r.weight FROM r JOIN m5 ON m5.a = r.src AND m5.b = r.dst WHERE m5.k = r.k"""
+    """Edges in order of (weight, ends), each kept if its ends are still apart: a list of every vertex's tree is carried along."""
+    return f"""WITH RECURSIVE g AS MATERIALIZED (SELECT least(src, dst) AS src, greatest(src, dst) AS dst, min(weight) AS weight FROM ({edges}) WHERE src <> dst GROUP BY 1, 2),
+      v AS MATERIALIZED (SELECT id, row_number() OVER (ORDER BY id)::INT AS i FROM (SELECT src AS id FROM g UNION SELECT dst FROM g)),
+      r AS MATERIALIZED (SELECT g.*, a.i AS a, b.i AS b, row_number() OVER (ORDER BY weight, src, dst) AS k FROM g JOIN v a ON a.id = src JOIN v b ON b.id = dst),
+      t(k, tree, kept) AS (
+        SELECT 0::BIGINT, list(i ORDER BY i), false FROM v
+        UNION ALL
+        SELECT r.k, CASE WHEN t.tree[r.a] = t.tree[r.b] THEN t.tree ELSE list_transform(t.tree, lambda x: CASE WHEN x = t.tree[r.b] THEN t.tree[r.a] ELSE x END) END,
+          t.tree[r.a] <> t.tree[r.b]
+        FROM t JOIN r ON r.k = t.k + 1)
+      SELECT r.src, r.dst, r.weight FROM t JOIN r USING (k) WHERE t.kept"""
 
 
 register("q_msf_nation", lambda s, d: forest.msf(GRAPHS["nation_trade"](s, d)), msf_sql(GRAPH_SQL["nation_trade"]))
@@ -310,7 +325,7 @@ register(
     "q_msf_weight", lambda s, d: forest.msf(GRAPHS["nation_trade"](s, d)).agg(F.count(F.lit(1)).alias("edges"), F.sum("weight").alias("weight")),
     f"SELECT count(*) AS edges, sum(weight)::BIGINT AS weight FROM ({msf_sql(GRAPH_SQL['nation_trade'])})",
 )
-register("q_msf_user_flow", lambda s, d: forest.msf(GRAPHS["user_flow"](s, d)))
+register("q_msf_user_flow", lambda s, d: forest.msf(GRAPHS["user_flow"](s, d)), msf_sql(GRAPH_SQL["user_flow"]))
 
 # ---- walks
 
@@ -408,10 +423,12 @@ register(
       SELECT 'a' AS node, id FROM a12 UNION ALL SELECT 'b', id FROM b12""",
 )
 register(
-    "q_common_neighbours", lambda s, d: patterns.neighbour_overlap(GRAPHS["user_flow_purchase"](s, d)).select("src", "dst", "common"),
-    f"""WITH e AS MATERIALIZED {_SYM.format(GRAPH_SQL['user_flow_purchase'])}
-      SELECT e.src, e.dst, count(b.dst) AS common FROM e LEFT JOIN e a ON a.src = e.src LEFT JOIN e b ON b.src = e.dst AND b.dst = a.dst
-      WHERE e.src < e.dst GROUP BY e.src, e.dst""",
+    "q_common_neighbours",
+    lambda s, d: patterns.neighbour_overlap(GRAPHS["user_flow_purchase"](s, d)).select("src", "dst", "common", F.round(F.col("jaccard") * 1e6).cast("long").alias("jaccard_ppm")),
+    f"""WITH e AS MATERIALIZED {_SYM.format(GRAPH_SQL['user_flow_purchase'])}, n AS (SELECT src, count(*) AS deg FROM e GROUP BY src),
+      c AS (SELECT e.src, e.dst, count(b.dst) AS common FROM e LEFT JOIN e a ON a.src = e.src LEFT JOIN e b ON b.src = e.dst AND b.dst = a.dst
+        WHERE e.src < e.dst GROUP BY e.src, e.dst)
+      SELECT c.src, c.dst, common, round(common * 1e6 / (x.deg + y.deg - common))::BIGINT AS jaccard_ppm FROM c JOIN n x ON x.src = c.src JOIN n y ON y.src = c.dst""",
 )
 
 # ---- cuts
@@ -441,56 +458,50 @@ register(
 
 
 def _cover(s: SparkSession, d: str) -> DataFrame:
-    """Edges lost, doubled, and blocks over the budget, of the whole partitioner: all 0."""
+    """Of the whole partitioner: edges, edges lost, doubled, and blocks over the budget."""
     edges = durable(GRAPHS["page_link"](s, d), "edges")
-    n = edges.count()
-    blocks = partition.speculative_partition(edges, max(1, n // 8), max(2, n // 8))
+    budget = max(2, edges.count() // 8)
+    blocks = durable(partition.speculative_partition(edges, budget), "cut")
     back = edges.join(blocks.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n")), ["src", "dst"], "left")
-    return back.agg(F.count_if(F.col("n").isNull()).alias("lost"), F.count_if(F.col("n") > 1).alias("doubled"))
+    over = blocks.groupBy("block").count().agg(F.count_if(F.col("count") > budget).alias("over_budget"))
+    # two one-row tables
+    return back.agg(F.count(F.lit(1)).alias("edges"), F.count_if(F.col("n").isNull()).alias("lost"), F.count_if(F.col("n") > 1).alias("doubled")).crossJoin(over)
 
 
-register("q_blocks_cover_edges", _cover, "SELECT 0::BIGINT AS lost, 0::BIGINT AS doubled")
+register("q_blocks_cover_edges", _cover, f"SELECT count(*) AS edges, 0::BIGINT AS lost, 0::BIGINT AS doubled, 0::BIGINT AS over_budget FROM ({GRAPH_SQL['page_link']})")
 
 
 def _gain(s: SparkSession, d: str) -> DataFrame:
-    """Copies never rise when edges are moved."""
-    before = _blocks("edge", GRAPHS["page_link"](s, d))
-    copies = lambda b: b.select("block", F.explode(F.array("src", "dst")).alias("id")).distinct().agg(F.count(F.lit(1)).alias("c"))
-    was = copies(before).withColumnRenamed("c", "was")
-    return copies(partition.redistribute(before, 2)).crossJoin(was).select((F.col("c") <= F.col("was")).alias("not_more"))
+    """Copies of vertices before edges are moved, the edges after, and whether copies have not risen."""
+    before = durable(_blocks("edge", GRAPHS["page_link"](s, d)), "before")
+    after = durable(partition.redistribute(before, 2), "after")
+    copies = lambda b, n: b.select("block", F.explode(F.array("src", "dst")).alias("id")).distinct().agg(F.count(F.lit(1)).alias(n))
+    # one-row tables
+    counted = copies(after, "c").crossJoin(copies(before, "was")).crossJoin(after.select("src", "dst").distinct().agg(F.count(F.lit(1)).alias("edges")))
+    return counted.select("was", "edges", (F.col("c") <= F.col("was")).alias("not_more"))
 
 
-register("q_redistribute_gain", _gain, "SELECT true AS not_more")
+register(
+    "q_redistribute_gain", _gain,
+    f"""WITH b AS MATERIALIZED ({_CUT_SQL['edge']} ({GRAPH_SQL['page_link']}))
+      SELECT (SELECT count(*) FROM (SELECT block, src FROM b UNION SELECT block, dst FROM b)) AS was, (SELECT count(*) FROM b) AS edges, true AS not_more""",
+)
 
 
-def _branches(s: SparkSession, d: str) -> DataFrame:
-    return partition.bfs_branches(GRAPHS["turn_chain"](s, d).union(GRAPHS["page_host"](s, d))).select("id", "level")
+def branches_sql(edges: str) -> str:
+    return f"""WITH RECURSIVE g AS MATERIALIZED ({edges}), e AS MATERIALIZED (SELECT src, dst FROM g WHERE src <> dst UNION SELECT dst, src FROM g WHERE src <> dst),
+      top AS MATERIALIZED (SELECT src AS root FROM e GROUP BY src ORDER BY count(*) DESC, ('0x' || substr(md5(src::VARCHAR), 1, 8))::BIGINT, src LIMIT 1),
+      s(id, level, branch) USING KEY (id) AS (
+        SELECT dst, 1, dst FROM e JOIN top ON src = root
+        UNION
+        SELECT e.dst, min(s.level) + 1, min(s.branch) FROM s JOIN e ON e.src = s.id
+        WHERE e.dst <> (SELECT root FROM top) AND e.dst NOT IN (SELECT id FROM recurring.s) GROUP BY e.dst)
+      SELECT id, level, branch FROM s"""
 
 
-register("q_bfs_branches", _branches)
+register("q_bfs_branches", lambda s, d: partition.bfs_branches(GRAPHS["page_link"](s, d)), branches_sql(GRAPH_SQL["page_link"]))
 for _p in (40, 70):
     register(
         f"q_edge_sample_{_p}", lambda s, d, p=_p: edge_sample(GRAPHS["doc_line"](s, d), p / 100),
         f"SELECT src, dst FROM ({GRAPH_SQL['doc_line']}) WHERE {_H.format(chr(40) + 'src || chr(124) || dst' + chr(41))} % 1000 < {_p * 10}",
     )
-
-
-def _rounds(s: SparkSession, d: str) -> DataFrame:
-    """Contraction takes no more rounds than flooding."""
-    trace, flood = components.Trace(), fixpoint.RunMetrics()
-    edges = GRAPHS["doc_line"](s, d)
-    components.component_labels(edges, trace).count()
-    baselines.min_label_wcc(edges, metrics=flood).count()
-    return s.createDataFrame([(trace.rounds <= len(flood.rounds),)], "fewer boolean")
-
-
-register("q_rounds_compare_wcc", _rounds, "SELECT true AS fewer")
-
-
-def _round_io(s: SparkSession, d: str) -> DataFrame:
-    metrics = fixpoint.RunMetrics()
-    wcc_blocks(GRAPHS["doc_line"](s, d), "edge", metrics=metrics).count()
-    return metrics.frame(s).select("round", "active_blocks", "changed", "edges_read")
-
-
-register("q_round_io_wcc", _round_io)

@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from lockgraph import queries_graph
+from lockgraph import queries_graph, queries_models
 from lockgraph.operators import relational
 
-QUERIES = queries_graph.QUERIES | relational.QUERIES
-ORACLE_SQL = queries_graph.ORACLE_SQL | relational.ORACLE_SQL
+QUERIES = queries_graph.QUERIES | queries_models.QUERIES | relational.QUERIES
+ORACLE_SQL = queries_graph.ORACLE_SQL | queries_models.ORACLE_SQL | relational.ORACLE_SQL

@@ -95,16 +95,18 @@ def page_host(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def doc_line(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Document to each of its lines; lines under 20 characters say little and are no vertices of this graph."""
     docs = read(spark, sf_dir, "documents", "doc_id", "text")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).filter(F.length("line") >= 20)
     return lines.select(encoded("doc", "doc_id").alias("src"), token_id(F.col("line")).alias("dst")).distinct()
 
 
 def turn_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Turn to the next turn of the conversation; a turn's id is a hash of both numbers, so long conversations do not clash."""
     turns = read(spark, sf_dir, "conversations", "conv_id", "turn")
-    own = F.col("conv_id") * 1000 + F.col("turn")
-    after = F.lead(own).over(Window.partitionBy("conv_id").orderBy("turn"))
-    return turns.select(encoded("turn", own).alias("src"), encoded("turn", after).alias("dst")).filter("dst IS NOT NULL")
+    after = F.lead("turn").over(Window.partitionBy("conv_id").orderBy("turn"))
+    own, nxt = (token_id(F.concat_ws("|", F.col("conv_id").cast("string"), t.cast("string"))) for t in (F.col("turn"), F.col("after")))
+    return turns.withColumn("after", after).filter("after IS NOT NULL").select(own.alias("src"), nxt.alias("dst"))
 
 
 def nation_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -124,6 +126,45 @@ def nation_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trades.groupBy(encoded("nation", low).alias("src"), encoded("nation", high).alias("dst")).agg(F.min(cents).alias("weight"))
 
 
+#: Rows of vectors that are compared at a time.
+VECTOR_CHUNK = 2048
+
+
+def vector_knn(spark: SparkSession, sf_dir: str, k: int = 5) -> DataFrame:
+    """Vector to its ``k`` nearest by cosine, ties by id; weight = distance in millionths.
+
+    Vectors are dealt to chunks of bounded size; each pair of chunks is compared
+    as two matrices in one task, which keeps the best ``k`` of every row.
+    """
+    import pandas as pd
+
+    vectors = read(spark, sf_dir, "embeddings", "vec_id", F.col("embedding").cast("array<double>").alias("v"))
+    chunks = max(1, -(-vectors.count() // VECTOR_CHUNK))
+    own = vectors.withColumn("a", F.pmod(F.xxhash64("vec_id"), F.lit(chunks)))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(chunks - 1).cast("long")))
+    left, right = own.withColumn("b", every), own.withColumnRenamed("a", "b").withColumn("a", every)
+
+    def nearest(key: tuple, rows: pd.DataFrame, others: pd.DataFrame) -> pd.DataFrame:
+        import numpy as np
+
+        if rows.empty or others.empty:
+            return pd.DataFrame({"src": [], "dst": [], "far": []}).astype({"src": "int64", "dst": "int64", "far": "float64"})
+        others = others.sort_values("vec_id")
+        a, b = np.stack(rows["v"].to_list()), np.stack(others["v"].to_list())
+        a, b = (m / np.linalg.norm(m, axis=1, keepdims=True) for m in (a, b))
+        far = np.round(1e6 * (1 - a @ b.T))
+        ids, names = rows["vec_id"].to_numpy(), others["vec_id"].to_numpy()
+        far[ids[:, None] == names[None, :]] = np.inf
+        best = np.argsort(far, axis=1, kind="stable")[:, :k]  # others ascend, so ties go to the smaller id
+        out = pd.DataFrame({"src": np.repeat(ids, best.shape[1]), "dst": names[best].reshape(-1), "far": np.take_along_axis(far, best, axis=1).reshape(-1)})
+        return out[np.isfinite(out["far"])]
+
+    found = left.groupBy("a", "b").cogroup(right.groupBy("a", "b")).applyInPandas(nearest, "src long, dst long, far double")
+    place = F.row_number().over(Window.partitionBy("src").orderBy("far", "dst"))
+    kept = found.withColumn("place", place).filter(F.col("place") <= k)
+    return kept.select(encoded("vec", "src").alias("src"), encoded("vec", "dst").alias("dst"), F.col("far").cast("long").alias("weight"))
+
+
 def hierarchy(spark: SparkSession, sf_dir: str) -> DataFrame:
     nations = read(spark, sf_dir, "nation", "n_nationkey", "n_regionkey")
     buyers = read(spark, sf_dir, "customer", "c_custkey", "c_nationkey")
@@ -147,6 +188,7 @@ GRAPHS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "turn_chain": turn_chain,
     "nation_trade": nation_trade,
     "hierarchy": hierarchy,
+    "vector_knn": vector_knn,
 }
 
 _K = {k: v << 40 for k, v in KINDS.items()}
@@ -175,12 +217,15 @@ GRAPH_SQL: dict[str, str] = {
     "page_link": f"SELECT DISTINCT {_K['page']} + page_id AS src, {_md5_sql('h', 15)} AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS h FROM pages)",
     "page_host": f"SELECT DISTINCT {_K['page']} + page_id AS src, {_md5_sql('h', 15)} AS dst FROM (SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]*)', 1) AS h FROM pages)",
     "doc_line": f"SELECT DISTINCT {_K['doc']} + doc_id AS src, {_md5_sql('l', 15)} AS dst FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS l FROM documents) WHERE length(l) >= 20",
-    "turn_chain": f"SELECT {_K['turn']} + own AS src, {_K['turn']} + nxt AS dst FROM (SELECT conv_id * 1000 + turn AS own, lead(conv_id * 1000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nxt FROM conversations) WHERE nxt IS NOT NULL",
+    "turn_chain": f"SELECT {_md5_sql("conv_id || '|' || turn", 15)} AS src, {_md5_sql("conv_id || '|' || nxt", 15)} AS dst FROM (SELECT conv_id, turn, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nxt FROM conversations) WHERE nxt IS NOT NULL",
     "nation_trade": f"""SELECT {_K['nation']} + least(c_nationkey, s_nationkey)::BIGINT AS src, {_K['nation']} + greatest(c_nationkey, s_nationkey)::BIGINT AS dst,
         min(round(l_extendedprice * 100)::BIGINT) AS weight
       FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey
       WHERE c_nationkey <> s_nationkey GROUP BY ALL""",
     "hierarchy": f"SELECT {_K['region']} + n_regionkey::BIGINT AS src, {_K['nation']} + n_nationkey::BIGINT AS dst FROM nation UNION ALL SELECT {_K['nation']} + c_nationkey::BIGINT, {_K['customer']} + c_custkey FROM customer",
+    "vector_knn": f"""SELECT {_K['vec']} + src AS src, {_K['vec']} + dst AS dst, far::BIGINT AS weight FROM (
+        SELECT a.vec_id AS src, b.vec_id AS dst, round(1e6 * (1 - list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]))) AS far
+        FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) QUALIFY row_number() OVER (PARTITION BY src ORDER BY far, dst) <= 5""",
 }
 
 

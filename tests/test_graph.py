@@ -1,5 +1,6 @@
 """Hand-made graphs against sequential yardsticks."""
 
+import hashlib
 import math
 import random
 
@@ -92,7 +93,8 @@ def test_shortest_paths_agree_in_all_models(spark):
     for one_hop in (False, True):
         blocks = partition.edge_cut(edges, 3)
         assert dict(rows(fixpoint.run_blocks(fixpoint.ShortestPaths(0, one_hop), blocks).select("id", "dist"))) == dist
-    assert dict(rows(baselines.sssp_vertex_centric(edges, 0))) == dist
+    for model in baselines.MODELS:
+        assert dict(rows(baselines.sssp_by_messages(edges, 0, model))) == dist
     far = max(dist, key=dist.get)
     steps = paths.route(edges, 0, far).orderBy("step").collect()
     assert steps[0]["id"] == 0 and steps[-1]["dist"] == dist[far]
@@ -107,7 +109,7 @@ def test_colouring_is_greedy_in_priority_order(spark):
         around.setdefault(a, set()).add(b)
         around.setdefault(b, set()).add(a)
     want = {}
-    for v in sorted(around, key=lambda v: (-len(around[v]), v)):
+    for v in sorted(around, key=lambda v: (-len(around[v]), int(hashlib.md5(str(v).encode()).hexdigest()[:8], 16), v)):
         taken = {want[u] for u in around[v] if u in want}
         want[v] = next(c for c in range(99) if c not in taken)
     df = spark.createDataFrame(list(edges), EDGES)
@@ -165,18 +167,19 @@ def test_a_bound_on_rounds_is_no_answer(spark):
     with pytest.raises(RuntimeError):
         fixpoint.run_blocks(fixpoint.ShortestPaths(0, one_hop=True), blocks, most_rounds=2)
     with pytest.raises(RuntimeError):
-        baselines.vertex_centric(chain, chain.select(F.col("src").alias("id"), F.col("src").alias("value")), F.col("value"), F.min, F.least, most_rounds=2)
+        baselines.min_label_wcc(chain, most_rounds=2)
     with pytest.raises(RuntimeError):
         partition.bfs_branches(chain, root=0, most_levels=3)
 
 
-def test_edge_centric_distances_run_on_the_grid(spark):
+def test_the_grid_reads_all_and_demand_reads_what_changed(spark):
     rng = random.Random(8)
     edges = spark.createDataFrame([(rng.randrange(30), rng.randrange(30), rng.randrange(1, 9)) for _ in range(60)], "src long, dst long, weight long")
-    metrics = fixpoint.RunMetrics()
-    got = rows(baselines.edge_centric_sssp(edges, 0, 3, 2, metrics))
-    assert got == rows(baselines.sssp_vertex_centric(edges, 0))
-    assert all(r["active_blocks"] == 6 and r["edges_read"] == 60 for r in metrics.rounds)
+    grid, demand = fixpoint.RunMetrics(), fixpoint.RunMetrics()
+    got = rows(baselines.sssp_by_messages(edges, 0, "grid", grid))
+    assert got == rows(baselines.sssp_by_messages(edges, 0, "demand", demand))
+    assert all(r["active_blocks"] == 4 and r["edges_read"] == 60 for r in grid.rounds)
+    assert len(demand.rounds) == len(grid.rounds) and demand.total("edges_read") < grid.total("edges_read")
 
 
 def test_walkers_follow_edges(spark):
@@ -196,12 +199,12 @@ def test_counts_on_a_clique(spark):
     assert patterns.count_star_embeddings(df, 3).first()["embeddings"] == 5 * 4
 
 
-@pytest.mark.parametrize("name", ["edges", "star_of_paths"])
-def test_partitioner_keeps_every_edge_once(spark, name):
+@pytest.mark.parametrize(("name", "local_edges"), [("edges", 0), ("edges", 1000), ("star_of_paths", 0), ("star_of_paths", 1000)])
+def test_partitioner_keeps_every_edge_once(spark, name, local_edges):
     rng = random.Random(5)
     raw = {(rng.randrange(40), rng.randrange(40)) for _ in range(80)} if name == "edges" else {(0, 100 * a + 1) for a in range(1, 6)} | {(100 * a + i, 100 * a + i + 1) for a in range(1, 6) for i in range(1, 6)}
     df = spark.createDataFrame(list(raw), EDGES)
-    parts = partition.branch_decompose(df, 10, most_depth=2)
+    parts = partition.branch_decompose(df, 10, local_edges=local_edges)
     assert sorted((r["src"], r["dst"]) for r in parts.collect()) == sorted(raw)
     if name == "star_of_paths":
         assert parts.select("part").distinct().count() == 5  # a branch per path
@@ -220,3 +223,93 @@ def test_symmetric_and_hybrid_flags_do_not_change_answers(spark):
     want = rows(fixpoint.run_blocks(fixpoint.Components(), blocks))
     assert rows(fixpoint.run_blocks(fixpoint.Components(), blocks, concurrent=2, persist_updates=True)) == want
     assert rows(fixpoint.run_blocks(fixpoint.Components(), blocks, groups={0: 0, 1: 0, 2: 1, 3: 1})) == want
+
+
+def path_of(n):
+    return [(i, i + 1) for i in range(n)]
+
+
+def test_rounds_of_colouring_are_logarithmic_on_a_path(spark):
+    df = spark.createDataFrame(path_of(256), EDGES)
+    for run in (coloring.color, coloring.color_speculative):
+        trace = paths.Relaxations()
+        got = dict(rows(run(df, trace)))
+        assert len(trace.improved) <= 20 and max(got.values()) <= 2
+        assert all(got[a] != got[b] for a, b in path_of(256))
+
+
+def test_programs_agree_in_blocks_and_on_messages(spark):
+    rng = random.Random(12)
+    raw = {(rng.randrange(40), rng.randrange(40)): rng.randrange(1, 6) for _ in range(110)}
+    edges = spark.createDataFrame([(a, b, w) for (a, b), w in raw.items()], "src long, dst long, weight long")
+    wanted = {
+        "color": rows(coloring.color(edges)), "forest": rows(forest.msf(edges)), "walk": rows(walk.random_walk(edges)), "rank": rows(rank.pagerank(edges)),
+        "wcc": rows(components.component_labels(edges)),
+    }
+    assert rows(coloring.color_by_blocks(edges, 3)) == wanted["color"]
+    for one_hop in (False, True):
+        assert rows(walk.walk_by_blocks(edges, 3, one_hop=one_hop, most_walkers=5)) == wanted["walk"]
+    assert rows(fixpoint.forest_by_blocks(partition.grid_cut(edges, 2, 2), contraction=False)) == wanted["forest"]
+    loops = wanted["wcc"] | {(a, a) for a, b in raw if a == b and a not in dict(wanted["wcc"])}
+    assert rows(fixpoint.run_blocks(fixpoint.Labels(), partition.edge_cut(symmetric(edges), 3))) <= loops
+    for model in baselines.MODELS:
+        assert rows(baselines.color_by_messages(edges, model)) == wanted["color"]
+        assert rows(baselines.msf_by_messages(edges, model)) == wanted["forest"]
+        assert rows(baselines.walk_by_messages(edges, model)) == wanted["walk"]
+        assert rows(baselines.pagerank_by_messages(edges, model)) == wanted["rank"]
+
+
+def test_walks_past_a_hub(spark):
+    raw = [(0, i, i) for i in range(1, 400)] + [(i, 0, 1) for i in range(1, 400, 2)]
+    edges = spark.createDataFrame(raw, "src long, dst long, weight long")
+    at = {(w, s): p for w, s, p in walk.weighted_walk(edges).collect()}
+    out = {}
+    for a, b, w in sorted(raw):
+        out.setdefault(a, []).append((b, w))
+    for (w, s), p in at.items():
+        if s:
+            before = at[w, s - 1]
+            if before not in out:
+                assert p == before
+                continue
+            drawn = int(hashlib.md5(f"42|{w}|{s}".encode()).hexdigest()[:8], 16) % sum(x for _, x in out[before])
+            for to, x in out[before]:
+                drawn -= x
+                if drawn < 0:
+                    break
+            assert p == to
+
+
+def test_local_and_table_cuts_are_the_same(spark):
+    rng = random.Random(21)
+    raw = list({(rng.randrange(60), rng.randrange(60)) for _ in range(150)}) + [(100 + i, 101 + i) for i in range(40)]
+    df = spark.createDataFrame(raw, EDGES)
+    groups = []
+    for local_edges in (0, 10_000):
+        by = {}
+        for r in partition.branch_decompose(df, 12, local_edges=local_edges).collect():
+            by.setdefault(r["part"], set()).add((r["src"], r["dst"]))
+        assert max(map(len, by.values())) <= 12
+        groups.append({frozenset(v) for v in by.values()})
+    assert groups[0] == groups[1]
+
+
+def test_blocks_stay_within_the_budget(spark):
+    rng = random.Random(22)
+    raw = list({(rng.randrange(200), rng.randrange(200)) for _ in range(600)} | {(0, i) for i in range(200)})
+    df = spark.createDataFrame(raw, EDGES)
+    blocks = partition.speculative_partition(df, 60, passes=2)
+    assert sorted((r["src"], r["dst"]) for r in blocks.collect()) == sorted(raw)
+    assert blocks.groupBy("block").count().agg(F.max("count")).first()[0] <= 60
+    hub, sizes = fixpoint.within_budget(partition.edge_cut(df, 2), 50 * fixpoint.EDGE_BYTES)
+    assert max(sizes.values()) <= 50 and sum(sizes.values()) == len(raw) == hub.distinct().count()
+    assert rows(fixpoint.run_blocks(fixpoint.Components(), partition.edge_cut(df, 2), block_bytes=50 * fixpoint.EDGE_BYTES)) == rows(components.component_labels(df.unionByName(df.filter("src = dst"))))
+
+
+def test_route_mean_distance_and_sample(spark):
+    chain = spark.createDataFrame([(i, i + 1, 1) for i in range(37)] + [(37, 0, 100)], "src long, dst long, weight long")
+    assert [tuple(r) for r in paths.route(chain, 0, 37).orderBy("step").collect()] == [(i, i, i) for i in range(38)]
+    assert paths.route(chain, 0, 999).count() == 0
+    ring = spark.createDataFrame([(i, (i + 1) % 8) for i in range(8)], EDGES)
+    assert paths.mean_distance(ring, samples=3).first()["mean"] == 4.0
+    assert rows(paths.bfs_sample(ring, 0, 3)) == {(0, 1), (1, 2)}

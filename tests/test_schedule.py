@@ -34,10 +34,31 @@ def test_policies_run_every_block_once_and_overlap():
     assert done.makespan >= sum(b.cpu for b in blocks)
 
 
-def test_prefetch_sweep_is_v_shaped():
-    blocks = [S.BlockCost(i, 2.0, 2.0, 1.0) for i in range(12)]
-    sweep = dict(S.sweep_prefetch(blocks, {(i, i + 1): 1 for i in range(11)}, 8))
-    assert sweep[0.5] < sweep[0.0] and sweep[0.5] < sweep[1.0]
+def test_prefetch_sweep_follows_from_areas_and_groups():
+    chain = [S.BlockCost(i, 2.0, 2.0, 1.0) for i in range(12)]
+    weights = {(i, i + 1): 1 for i in range(11)}
+    sweep = dict(S.sweep_prefetch(chain, weights, 8))
+    # No area, no overlap: each round loads and computes in turn, in groups as large as the budget.
+    groups = S.make_groups(weights, dict.fromkeys(range(12), 1.0), 8)
+    assert sweep[0.0] == S.quotient_rounds(weights, groups) * 48
+    # All of it for the area: blocks run alone, overlapped, for the rounds that twelve in a row take.
+    alone = [[i] for i in range(12)]
+    assert sweep[1.0] == S.quotient_rounds(weights, alone) * S.round_cost(chain)
+    assert S.quotient_rounds(weights, alone) > S.quotient_rounds(weights, groups)
+    # Between them groups overlap and are still large; no end was told to be worse.
+    assert min(sweep, key=sweep.get) not in (0.0, 1.0)
+    # Where blocks share nothing, grouping saves no round and nothing is lost by the largest area.
+    apart = dict(S.sweep_prefetch(chain, {}, 8))
+    assert apart[1.0] == min(apart.values()) and apart[0.0] == max(apart.values())
+
+
+def test_area_cost_is_the_round_cost_once_all_fits():
+    rng = random.Random(4)
+    blocks = {i: S.BlockCost(i, rng.randrange(1, 9), rng.randrange(1, 9), rng.randrange(1, 4)) for i in range(6)}
+    alone = [[i] for i in blocks]
+    assert S.area_cost(alone, blocks, 4) == S.round_cost(list(blocks.values()))
+    assert S.area_cost(alone, blocks, 0) == sum(b.io + b.cpu for b in blocks.values())
+    assert S.area_cost([], blocks, 1) == 0
 
 
 def test_profiler_and_adaptation():
