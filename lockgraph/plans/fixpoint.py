@@ -107,7 +107,8 @@ class StateStore:
             part = f"{self.folder.path}/s{self.written:05d}"
             self.schema = state.schema
         # The block stays a column: folders of several rounds are read together by name.
-        state.withColumn("in_block", F.col("block")).write.option("compression", "zstd").partitionBy("in_block").parquet(part)
+        # One task, so one file, a block: a state is no larger than its block's budget.
+        state.repartition("block").withColumn("in_block", F.col("block")).write.option("compression", "zstd").partitionBy("in_block").parquet(part)
         found = [int(n.split("=")[1]) for n in Folder(self.spark, part).names() if n.startswith("in_block=")]
         with self._gate:
             self.where |= {b: f"{part}/in_block={b}" for b in found}
@@ -231,7 +232,7 @@ def run_blocks(
                 merged[groups[b]] = merged.get(groups[b], 0) + n
             sizes = merged
         edges_path = f"{store.folder.path}/edges"
-        blocks.write.mode("overwrite").option("compression", "zstd").partitionBy("block").parquet(edges_path)
+        blocks.repartition("block").write.mode("overwrite").option("compression", "zstd").partitionBy("block").parquet(edges_path)
     edges = spark.read.schema(StructType([*[f for f in blocks.schema if f.name != "block"], blocks.schema["block"]])).parquet(edges_path)
     program.prepare(edges)
     folder_bytes = {b: Folder(spark, f"{edges_path}/block={b}").size() for b in sizes}
