@@ -1,18 +1,22 @@
-"""Near copies by SimHash prints and what the texts share: a Jaccard index of word runs of ``LEAST`` or more.
-
-The prints are those of ``simhash`` over runs of five words, each run once.
-Texts at the least likeness differ in some 10 of 64 bits, up to 20 and more, and
-at such a radius neither bit blocks nor BK-trees keep unlike prints apart.  So
-prints are dealt to shards by min-wise hashes instead, ``BANDS`` bands of
-``ROWS``: two texts at the least likeness have no band in common with probability
-(1 - 0.8**5)**40, about 1e-7, and less above it.  Prints of a shard within
-``RADIUS`` bits are candidates, and each candidate pair is compared exactly.  A
-shard is first compared with its smallest document alone, which joins large
-groups in as many pairs as they have documents.  Documents of one shard that are
-still apart are put in order of further min-wise hashes and compared with the
-next ``AHEAD`` only, as in a forest of hash prefixes: near copies agree in some
-four more hashes in a row and so stand side by side in most of the dozen shards
-that they share.  Pairs thus grow with the documents, whatever a shard holds.
+"""Near copies by SimHash prints in BK-trees and what the texts share: a Jaccard index of word runs of ``LEAST`` or more.
+
+The prints are those of ``simhash`` over runs of five words, each run once, and
+the trees are its trees.  Texts at the least likeness differ in some 10 of 64
+bits, up to 20 and more; at such a radius the bit blocks that ``simhash`` deals
+its shards by would be of two or three bits.  Shards are therefore dealt by
+min-wise hashes, ``BANDS`` bands of ``ROWS``: two texts at the least likeness
+have no band in common with probability (1 - 0.8**5)**40, about 1e-7, and less
+above it.  Each document is first compared with the smallest one of its shard,
+which joins large groups in as many pairs as they have documents.  The shards
+whose documents are still in several parts grow BK-trees of their prints; each
+document outside the shard's largest part follows the edges within ``RADIUS``
+to every print close to its own, and those of other parts are compared exactly,
+run by run, where the tree is.  A shard gives out the links of a spanning
+forest, never all pairs, and no candidate is passed over.
+
+A shard over ``LEAF`` documents is cut into chunks, and every chunk of those
+that ask meets every chunk's tree, so a task's share stays bounded while all
+pairs of the shard are still met.
 
 Defined cases: words are split and lowered as for the fingerprints of
 ``simhash``; a text of fewer than ``RUN_WORDS`` words is one run; null and blank
@@ -26,7 +30,7 @@ from pyspark.sql import functions as F
 
 from lockgraph.functions.durable import durable
 from lockgraph.llm.common import text_or_empty
-from lockgraph.llm.simhash import majority_bits, text_hash
+from lockgraph.llm.simhash import BKTree, majority_bits, text_hash
 from lockgraph.plans.components import component_labels
 
 RUN_WORDS, SEED = 5, 42
@@ -35,8 +39,8 @@ LEAST = (4, 5)
 BANDS, ROWS = 40, 5
 #: Bits that prints of a candidate pair may differ in: five deviations beyond what the least likeness leads to.
 RADIUS = 24
-#: Hashes that order a shard, and how many of those that follow are compared with.
-TAIL, AHEAD = 8, 3
+#: Documents of a tree, and of those that ask it, about.
+LEAF = 256
 
 
 def run_hashes(text: bytes):
@@ -53,7 +57,7 @@ def run_hashes(text: bytes):
 
 
 def bands(docs: DataFrame) -> DataFrame:
-    """(band, key, print, tail): the bands of each document, its SimHash print, its place in the shard; narrow, no shuffle."""
+    """(band, key, print): the bands of each document, with its SimHash print; narrow, no shuffle."""
 
     def run(batches):
         import numpy as np
@@ -65,53 +69,117 @@ def bands(docs: DataFrame) -> DataFrame:
         times = rng.integers(0, top, BANDS * ROWS, dtype=np.uint64) | np.uint64(1)
         plus = rng.integers(0, top, BANDS * ROWS, dtype=np.uint64)
         for batch in batches:
-            tails = np.empty((batch.num_rows, BANDS), dtype=np.uint64)
             found, prints = np.empty((batch.num_rows, BANDS), dtype=np.uint64), np.empty(batch.num_rows, dtype=np.uint64)
             for i, text in enumerate(batch.column(1)):
                 hashes, low = run_hashes(text.as_buffer().to_pybytes()), np.full(BANDS * ROWS, top, dtype=np.uint64)
                 for at in range(0, len(hashes), 1024):
                     np.minimum(low, (hashes[at : at + 1024, None] * times + plus).min(axis=0), out=low)
                 prints[i] = majority_bits(hashes)
-                # A byte of each of the hashes that follow the band's own, the first one highest.
-                low_bytes = np.roll(np.tile((low >> np.uint64(24)).astype(np.uint8), 2), -ROWS)
-                for j in range(TAIL):
-                    tails[i] = (tails[i] << np.uint64(8) if j else 0) | low_bytes[j : j + BANDS * ROWS : ROWS].astype(np.uint64)
                 raw = low.tobytes()
                 found[i] = [xxhash.xxh64_intdigest(raw[8 * ROWS * b : 8 * ROWS * (b + 1)], b) for b in range(BANDS)]
             keys = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), BANDS)
             each = pa.array(np.repeat(prints, BANDS).view(np.int64))
-            columns = [pa.array(found.reshape(-1).view(np.int64)), pa.array(keys, pa.int64()), each, pa.array(tails.reshape(-1).view(np.int64))]
-            yield pa.RecordBatch.from_arrays(columns, ["band", "key", "print", "tail"])
+            yield pa.RecordBatch.from_arrays([pa.array(found.reshape(-1).view(np.int64)), pa.array(keys, pa.int64()), each], ["band", "key", "print"])
 
-    return docs.select("key", F.col("text").cast("binary")).mapInArrow(run, "band long, key long, print long, tail long")
+    return docs.select("key", F.col("text").cast("binary")).mapInArrow(run, "band long, key long, print long")
 
 
-def beside(apart: DataFrame) -> DataFrame:
-    """(a, b), a < b: documents of a shard and the next ``AHEAD`` of it in order, of other parts and with prints close by.
+def run_sets(docs: DataFrame) -> DataFrame:
+    """(key, runs): the sorted run hashes of each text, eight bytes each."""
 
-    Shards are dealt out by range, so one with very many documents lies with
-    several tasks; the last rows of a task are not compared with the next task's.
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            sets = [run_hashes(t.as_buffer().to_pybytes()).tobytes() for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["key", "runs"])
+
+    return docs.select("key", F.col("text").cast("binary")).mapInArrow(run, "key long, runs binary")
+
+
+def blocks(named: DataFrame, leaf: int = LEAF) -> DataFrame:
+    """(band, probe, chunk, key, print, part, minor, member, asks): the shards of several parts, cut so that all their pairs meet.
+
+    Of shards that hold the same documents one is taken.  A minor document is
+    one outside the shard's largest part.  A block holds a chunk of the shard's
+    documents, its members, and a chunk of the minor ones, which ask.
     """
+    parts = named.groupBy("band", "part").agg(F.count(F.lit(1)).alias("n"), F.bit_xor("key").alias("x"), F.bit_xor(F.xxhash64("key")).alias("y"))
+    shards = parts.groupBy("band").agg(
+        F.max(F.struct("n", "part")).alias("main"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("n"), F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y")
+    )
+    shards = shards.filter("parts > 1").groupBy("n", "x", "y").agg(F.min(F.struct("band", "main")).alias("s"))
+    shards = shards.select(
+        "s.band", "s.main.part", F.ceil((F.col("n") - F.col("s.main.n")) / leaf).cast("int").alias("probes"), F.ceil(F.col("n") / leaf).cast("int").alias("chunks")
+    ).withColumnRenamed("part", "main")
+    own = named.join(shards, "band").withColumn("minor", F.col("part") != F.col("main"))
+    own = own.withColumn("p", F.expr("int(pmod(xxhash64(key, band, 1), probes))")).withColumn("c", F.expr("int(pmod(xxhash64(key, band, 2), chunks))"))
+    place = """concat(
+        transform(sequence(0, probes - 1), i -> named_struct('probe', i, 'chunk', c, 'member', true, 'asks', minor AND i = p)),
+        filter(transform(sequence(0, chunks - 1), i -> named_struct('probe', p, 'chunk', i, 'member', false, 'asks', true)), s -> minor AND s.chunk <> c))"""
+    return own.select("band", "key", "print", "part", "minor", F.explode(F.expr(place)).alias("at")).select(
+        "band", "at.probe", "at.chunk", "key", "print", "part", "minor", "at.member", "at.asks"
+    )
+
+
+def forest(key, prints, part, minor, member, asks, sets) -> list[tuple[int, int]]:
+    """Links of near copies that connect all parts of a block that its near copies connect."""
+    import numpy as np
+
+    tree, having = BKTree(), {}
+    for i in np.flatnonzero(member).tolist():
+        if prints[i] not in having:
+            tree.add(prints[i])
+        having.setdefault(prints[i], []).append(i)
+    sizes, label, found = np.array([len(s) for s in sets]), part.copy(), []
+    for i in np.flatnonzero(asks).tolist():
+        near = np.array([j for p in tree.within(prints[i], RADIUS) for j in having[p]], dtype=np.int64)
+        # Of two minor documents the smaller one asks.  Texts too unlike in length cannot be near copies.
+        near = near[(label[near] != label[i]) & (~minor[near] | (key[near] > key[i]))]
+        near = near[LEAST[1] * np.minimum(sizes[near], sizes[i]) >= LEAST[0] * np.maximum(sizes[near], sizes[i])]
+        if not len(near):
+            continue
+        others, mine = np.concatenate([sets[j] for j in near]), sets[i]
+        hits = mine[np.minimum(np.searchsorted(mine, others), len(mine) - 1)] == others
+        both = np.add.reduceat(hits, np.cumsum(sizes[near]) - sizes[near], dtype=np.int64)
+        for j in near[both * LEAST[1] >= LEAST[0] * (sizes[near] + sizes[i] - both)].tolist():
+            if label[j] != label[i]:
+                label[label == label[j]] = label[i]
+                found.append((int(key[i]), int(key[j])))
+    return found
+
+
+def tree_links(dealt: DataFrame) -> DataFrame:
+    """(src, dst): the links that the trees of the blocks find; ``dealt`` has a row's ``runs`` too."""
+    order = ("band", "probe", "chunk")
+
+    def links(rows):
+        import numpy as np
+
+        key, prints, part, minor, member, asks = (rows.column(n).to_numpy() for n in ("key", "print", "part", "minor", "member", "asks"))
+        sets = [np.frombuffer(x, dtype=np.uint64) for x in rows.column("runs").to_pylist()]
+        return forest(key, prints.view(np.uint64).tolist(), part, minor, member, asks, sets)
 
     def run(batches):
         import numpy as np
         import pyarrow as pa
 
-        held = None
+        def given(found):
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], ["src", "dst"])
+
+        held = []
         for batch in batches:
-            rows = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(4)]
-            band, key, part, bits = rows if held is None else [np.concatenate(x) for x in zip(held, rows, strict=True)]
-            held = [x[-AHEAD:] for x in (band, key, part, bits)]
-            a, b = [], []
-            for k in range(1, AHEAD + 1):
-                good = (band[:-k] == band[k:]) & (part[:-k] != part[k:]) & (np.bitwise_count(bits[:-k] ^ bits[k:]) <= RADIUS)
-                a.append(np.minimum(key[:-k], key[k:])[good])
-                b.append(np.maximum(key[:-k], key[k:])[good])
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
+            rows = pa.Table.from_batches([*held, batch])
+            new = np.zeros(max(rows.num_rows - 1, 0), dtype=bool)
+            for n in order:
+                new |= np.diff(rows.column(n).to_numpy()) != 0
+            ends = [0, *(np.flatnonzero(new) + 1).tolist()]
+            yield given([x for a, b in zip(ends, ends[1:], strict=False) for x in links(rows.slice(a, b - a))])
+            held = rows.slice(ends[-1]).to_batches()
+        if held:
+            yield given(links(pa.Table.from_batches(held)))
 
-    order = ("band", "tail", "key")
-    placed = apart.repartitionByRange(*order).sortWithinPartitions(*order).select("band", "key", "part", F.col("print").alias("bits"))
-    return placed.mapInArrow(run, "a long, b long").distinct()
+    return dealt.repartition(*order).sortWithinPartitions(*order).mapInArrow(run, "src long, dst long")
 
 
 def close(a: str, b: str) -> Column:
@@ -148,18 +216,14 @@ def groups(docs: DataFrame) -> DataFrame:
     dealt = durable(bands(docs), "bands")
     heads = dealt.groupBy("band").agg(F.min(F.struct("key", "print")).alias("h"), F.max("key").alias("most")).filter("h.key < most")
     heads = heads.select("band", F.col("h.key").alias("a"), F.col("h.print").alias("print_a"))
-    shared = durable(dealt.join(heads, "band").select("band", "a", "print_a", F.col("key").alias("b"), F.col("print").alias("print_b"), "tail"), "shared_bands")
+    shared = durable(dealt.join(heads, "band").select("band", "a", "print_a", F.col("key").alias("b"), F.col("print").alias("print_b")), "shared_bands")
     first = durable(alike(shared.filter("a < b").filter(close("print_a", "print_b")).select("a", "b").distinct(), docs), "near_heads")
     labels = durable(component_labels(first), "near_labels")
-    named = shared.select("band", F.col("b").alias("key"), F.col("print_b").alias("print"), "tail").distinct().join(labels.withColumnRenamed("id", "key"), "key", "left")
-    named = durable(named.select("band", "key", "print", "tail", F.coalesce("component", "key").alias("part")), "named_bands")
-    mixed = named.groupBy("band").agg(F.min("part").alias("low"), F.max("part").alias("high")).filter("low < high").select("band")
-    apart = durable(named.join(mixed, "band", "left_semi"), "mixed_bands")
-    cross = beside(apart)
-    # Pairs with a band's smallest document have been compared.
-    seen = shared.filter("a < b").select("a", "b")
-    seen = seen.unionByName(seen.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-    second = durable(alike(cross.join(seen, ["a", "b"], "left_anti"), docs), "near_rest")
+    named = shared.select("band", F.col("b").alias("key"), F.col("print_b").alias("print")).distinct().join(labels.withColumnRenamed("id", "key"), "key", "left")
+    named = durable(named.select("band", "key", "print", F.coalesce("component", "key").alias("part")), "named_bands")
+    cut = durable(blocks(named), "tree_blocks")
+    sets = run_sets(docs.join(cut.select("key").distinct(), "key", "left_semi")).dropDuplicates(["key"])
+    second = durable(tree_links(cut.join(sets, "key")), "near_trees")
     return component_labels(first.unionByName(second))
 
 

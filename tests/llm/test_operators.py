@@ -5,8 +5,9 @@ import random
 import zlib
 
 import pytest
+from pyspark.sql import functions as F
 
-from lockgraph.llm import chat, exact_dedup, html_main, mixing, packing, secrets, simhash, token_files, toxicity
+from lockgraph.llm import chat, exact_dedup, html_main, mixing, near_copies, packing, secrets, simhash, token_files, toxicity
 from lockgraph.llm.tokens import default_vocabulary, encoder
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, __id string"
@@ -154,6 +155,56 @@ def test_pipeline_stage_drops_near_copies(spark):
     assert corpus_pipeline.drop_near_copies(spark, df.limit(0), "").count() == 0
 
 
+def unlike_crowd(seed, size):
+    """Texts made from one by a few changes each: most pairs share a shard, few are near copies, chains join some."""
+    rng = random.Random(seed)
+    base = [f"w{rng.randrange(3000)}" for _ in range(120)]
+    texts = []
+    for _ in range(size):
+        near = list(base)
+        for _ in range(rng.randrange(2, 5)):
+            near[rng.randrange(len(near))] = f"x{rng.randrange(10**6)}"
+        texts.append(" ".join(near))
+        if rng.random() < 0.25:
+            for _ in range(2):
+                near[rng.randrange(len(near))] = f"y{rng.randrange(10**6)}"
+            texts.append(" ".join(near))
+    rng.shuffle(texts)
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    root = list(range(len(texts)))
+    for a in range(len(texts)):
+        for b in range(a):
+            if root[a] != root[b] and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                low, high = sorted((root[a], root[b]))
+                root = [low if r == high else r for r in root]
+    return texts, set(root)
+
+
+def test_pipeline_stage_misses_no_copy_in_a_crowd(spark):
+    import corpus_pipeline
+
+    texts, want = unlike_crowd(5, 600)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert {r["doc_id"] for r in corpus_pipeline.drop_near_copies(spark, df, "").collect()} == want
+    assert 20 < len(want) < len(texts) - 20
+
+
+def test_trees_of_cut_shards_meet_all_pairs(spark):
+    """Nobody is joined beforehand and each shard is cut small: the trees alone find all groups."""
+    texts, want = unlike_crowd(8, 150)
+    df = spark.createDataFrame(list(enumerate(texts)), "key long, text string")
+    named = near_copies.durable(near_copies.bands(df).withColumn("part", F.col("key")))
+    sets = near_copies.run_sets(df)
+    for leaf in (256, 20):
+        cut = near_copies.blocks(named, leaf)
+        assert (cut.agg(F.max("chunk")).first()[0] > 0) == (leaf == 20)
+        root = list(range(len(texts)))
+        for r in near_copies.tree_links(cut.join(sets, "key")).collect():
+            low, high = sorted((root[r["src"]], root[r["dst"]]))
+            root = [low if r == high else r for r in root]
+        assert set(root) == want
+
+
 def test_shards_split_without_losing_links(spark):
     rng = random.Random(3)
     base = [rng.getrandbits(64) for _ in range(30)]
