@@ -7,6 +7,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from lockgraph import queries_models
 from lockgraph.plans import baselines, coloring, components, fixpoint, forest, partition, paths, patterns, rank, walk
 from lockgraph.sources.graphs import symmetric
 
@@ -313,3 +314,55 @@ def test_route_mean_distance_and_sample(spark):
     ring = spark.createDataFrame([(i, (i + 1) % 8) for i in range(8)], EDGES)
     assert paths.mean_distance(ring, samples=3).first()["mean"] == 4.0
     assert rows(paths.bfs_sample(ring, 0, 3)) == {(0, 1), (1, 2)}
+
+
+def greedy_colors(pairs):
+    """By brute force: in order of degree, hash and id, the smallest colour that no neighbour has."""
+    around = {}
+    for a, b in pairs:
+        around.setdefault(a, set()).add(b)
+        around.setdefault(b, set()).add(a)
+    want = {}
+    for v in sorted(around, key=lambda v: (-len(around[v]), int(hashlib.md5(str(v).encode()).hexdigest()[:8], 16), v)):
+        taken = {want[u] for u in around[v] if u in want}
+        want[v] = next(c for c in range(len(around)) if c not in taken)
+    return want
+
+
+@pytest.mark.parametrize("n, most, rounds", [(1, None, 1), (5, 1, 5), (6, 40, None), (90, 1, None)])
+def test_colouring_by_bands_is_greedy_in_as_many_rounds_as_bands(spark, n, most, rounds):
+    rng = random.Random(n)
+    hub = {(0, v) for v in range(1, 60)}  # holds bands of its own
+    pairs = {tuple(sorted(rng.sample(range(40), 2))) for _ in range(300)} | hub | {(100, 101)}
+    turned = [(b, a) if (a + b) % 2 else (a, b) for a, b in pairs]
+    trace = paths.Relaxations()
+    got = coloring.color_by_bands(spark.createDataFrame(turned, EDGES), n, trace, most)
+    assert got.dtypes == [("id", "bigint"), ("color", "int")]
+    assert sorted(rows(got)) == sorted(greedy_colors(pairs).items()) and got.count() == len(dict(rows(got)))
+    assert len(trace.improved) <= n and (rounds is None or len(trace.improved) == rounds)
+
+
+def test_colouring_by_bands_without_edges(spark):
+    assert rows(coloring.color_by_bands(spark.createDataFrame([], EDGES), 3)) == set()
+
+
+def test_bands_are_joined_while_their_inner_edges_are_few():
+    inner = {(b, a): 2 for b in range(6) for a in range(b + 1)}
+    assert coloring.runs_of_bands(inner, 6, 6) == [(0, 1), (2, 3), (4, 5)]
+    assert coloring.runs_of_bands(inner, 6, 1) == [(b, b) for b in range(6)]
+    assert coloring.runs_of_bands({}, 200, 1) == [(b, min(b + coloring.REACH, 200) - 1) for b in range(0, 200, coloring.REACH)]
+
+
+def test_jobs_of_copurchase_colours_do_not_grow_with_the_longest_wait(spark, tmp_path, monkeypatch):
+    """60 parts of one order wait for each other in a row; six blocks heard of them one by one."""
+    lines = [(1, p) for p in range(60)] + [(2, p) for p in range(30, 90, 7)] + [(1, 5), (3, 88)]
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    monkeypatch.setattr(fixpoint, "block_count", lambda count: 6)
+    jobs = spark.sparkContext._jsc.sc().dagScheduler().numTotalJobs
+    before = jobs()
+    got = dict(rows(queries_models.QUERIES["q_color_copurchase"](spark, str(tmp_path))))
+    assert jobs() - before < 120
+    by_order = {}
+    for order, part in lines:
+        by_order.setdefault(order, set()).add((3 << 40) + part)
+    assert got == greedy_colors({(a, b) for parts in by_order.values() for a in parts for b in parts if a < b})
